@@ -1,0 +1,4 @@
+"""All queries outside the training-data subpackage, by name, and their SQL."""
+
+QUERIES: dict = {}
+ORACLES: dict = {}
