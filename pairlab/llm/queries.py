@@ -6,10 +6,38 @@ from pairlab import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairlab.llm import bpe, topk, url_filters
+from pairlab.llm import bpe, fingerprints, licenses, line_dedup, packing, quality, simhash, topk, url_filters, warc
 from pairlab.llm.common import table
 
 
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprint_documents(table(spark, sf_dir, "documents"))
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op6_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_documents(table(spark, sf_dir, "documents"))
+
+
+def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op8_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
@@ -32,5 +60,8 @@ r AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DES
 SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
 """
 
-QUERIES = {"op8_bpe_round_trip": op8_bpe_round_trip, "op9_url_filters": op9_url_filters, "op10_exact_topk": op10_exact_topk}
+QUERIES = {
+    "op1_quality": op1_quality, "op2_line_dedup": op2_line_dedup, "op3_fingerprints": op3_fingerprints, "op4_packing": op4_packing, "op5_simhash": op5_simhash,
+    "op6_licenses": op6_licenses, "op7_warc": op7_warc, "op8_bpe_round_trip": op8_bpe_round_trip, "op9_url_filters": op9_url_filters, "op10_exact_topk": op10_exact_topk,
+}
 ORACLES = {"op9_url_filters": url_filters.oracle(), "op10_exact_topk": OP10_SQL}
