@@ -167,7 +167,7 @@ def _lengthen(docs: DataFrame, found: DataFrame, clash: DataFrame) -> DataFrame:
 
     long = docs.mapInArrow(run, "doc_id long, long string").withColumn("fingerprint", F.substring("long", 1, 32)).join(clash, "fingerprint", "left_semi")
     long = long.groupBy("doc_id", "fingerprint").agg(F.min("long").alias("long"))
-    return found.join(long, ["doc_id", "fingerprint"], "left").withColumn("fingerprint", F.coalesce("long", "fingerprint")).drop("long")
+    return found.join(long, ["doc_id", "fingerprint"], "left").withColumn("fingerprint", F.coalesce("long", "fingerprint")).select(*found.columns)
 
 
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
