@@ -37,7 +37,7 @@ TEMPLATES = {
     "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at",
 }
 CUES = ("licen", "permission is hereby", "redistribut", "public license", "creative commons")
-LEAST_REDUCTION = 0.2
+LEAST_REDUCTION = 0.15
 LEAST_COVER = 0.8
 RANKED = 4
 WORD = re.compile(r"\w[\w.+-]*\w|\w")
@@ -47,9 +47,10 @@ class Scanner:
     def __init__(self, templates: dict[str, str] = TEMPLATES, cues: tuple[str, ...] = CUES):
         self.cues = cues
         self.templates = {k: [w.lower() for w in WORD.findall(v)] for k, v in templates.items()}
-        self.plain = zstandard.ZstdCompressor(level=3, write_content_size=False)
+        self.plain = zstandard.ZstdCompressor(level=19, write_content_size=False)
         raw = zstandard.DICT_TYPE_RAWCONTENT
-        self.primed = {k: zstandard.ZstdCompressor(level=3, write_content_size=False, dict_data=zstandard.ZstdCompressionDict(v.lower().encode(), dict_type=raw)) for k, v in templates.items()}
+        self.primed = {k: zstandard.ZstdCompressor(level=19, write_content_size=False, dict_data=zstandard.ZstdCompressionDict(v.lower().encode(), dict_type=raw)) for k, v in templates.items()}
+        self.sizes = {k: len(self.plain.compress(v.lower().encode())) for k, v in templates.items()}
         self.reach = 2 * max(len(w) for w in self.templates.values())
         self.any_cue = re.compile("|".join(map(re.escape, cues)), re.I)
 
@@ -83,9 +84,10 @@ class Scanner:
         return min(lo, len(words) - 1)
 
     def reductions(self, block: str) -> list[tuple[float, str]]:
+        """Bytes that each template saves on the block, as a share of the template's own compressed size."""
         data = block.lower().encode()
         alone = len(self.plain.compress(data))
-        return sorted(((1 - len(c.compress(data)) / alone, k) for k, c in self.primed.items()), reverse=True)
+        return sorted((((alone - len(c.compress(data))) / self.sizes[k], k) for k, c in self.primed.items()), reverse=True)
 
     def scan(self, text: str) -> list[tuple[str, int, int, float, float, list[str], list[str]]]:
         """license, begin, end (code points), reduction, cover, words missing, words added; in text order."""
@@ -112,7 +114,7 @@ class Scanner:
             # rank on the words close by: a short notice must not drown in its surroundings
             near = text[words[max(0, i - 12)].start() : words[min(len(words), i + 13) - 1].end()]
             for reduction, name in self.reductions(near)[:RANKED]:
-                if reduction < LEAST_REDUCTION / 2:
+                if reduction < LEAST_REDUCTION:
                     break
                 got = self._align(name, own)
                 if got and (best is None or (got[2] * len(self.templates[name]), reduction) > (best[4] * len(self.templates[best[0]]), best[3])):
