@@ -21,4 +21,4 @@ def query(name: str, sql: str | None = None):
 
 
 def load() -> None:
-    from pairlab.plans import corpus, evaluation, media  # noqa: F401  (they register on import)
+    from pairlab.plans import corpus, evaluation, media, relational, surface  # noqa: F401  (they register on import)

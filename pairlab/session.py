@@ -4,12 +4,37 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+_LOCAL_ROOT: dict[str, str] = {}
+
+
+def shared_root(spark: SparkSession) -> str:
+    """Folder for intermediate tables: spark.checkpoint.dir of the session, a
+    temporary folder only where the session names none (single-machine tests)."""
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if "root" not in _LOCAL_ROOT:
+            _LOCAL_ROOT["root"] = "file://" + tempfile.mkdtemp(prefix="pairlab-")
+        root = _LOCAL_ROOT["root"]
+    return root.rstrip("/")
+
+
+def fresh_path(spark: SparkSession, name: str) -> str:
+    return f"{shared_root(spark)}/pairlab-{uuid.uuid4().hex}/{name}"
+
+
+def durable(df: DataFrame, name: str) -> DataFrame:
+    """Cuts lineage: writes ``df`` to the shared folder as Parquet and reads it back."""
+    spark = df.sparkSession
+    path = fresh_path(spark, name)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def ship_package(spark: SparkSession) -> None:
