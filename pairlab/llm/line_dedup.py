@@ -90,7 +90,7 @@ def _candidates(classes: DataFrame) -> DataFrame:
     halves = classes.select("h", "g", F.explode(F.array_distinct(F.array("k0", "k1", "k2", "k3"))).alias("k"))
     halves = durable(halves, "halves")
     shared = durable(halves.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k"), "shared")
-    found = halves.join(shared, "k", "left_semi").select("h", "g").distinct()
+    found = halves.hint("merge").join(shared, "k", "left_semi").select("h", "g").distinct()
     return durable(classes.join(durable(found, "found"), ["h", "g"], "left_semi").select("h", "g", "owner", "line_no"), "candidates")
 
 
@@ -125,7 +125,7 @@ def _with_words(docs: DataFrame, candidates: DataFrame) -> DataFrame:
 
 
 def _neighbourhood(worded: DataFrame) -> DataFrame:
-    """Deletion neighbourhoods: key, role (0 replaced at its place, 1 the whole line, 2 one word left out), h, g, owner, line_no."""
+    """Deletion neighbourhoods: key, role (0 replaced at its place, 1 the whole line, 2 one word left out), owner, line_no."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[str, int] = {}
@@ -133,7 +133,7 @@ def _neighbourhood(worded: DataFrame) -> DataFrame:
             for lo in range(0, b.num_rows, 2000):
                 part = b.slice(lo, 2000)
                 keys, roles, row_of = [], [], []
-                for r, form in enumerate(part.column(4).to_pylist()):
+                for r, form in enumerate(part.column(2).to_pylist()):
                     words = form.split(" ")
                     if len(known) > 200_000:
                         known.clear()
@@ -150,34 +150,31 @@ def _neighbourhood(worded: DataFrame) -> DataFrame:
                     row_of.append(np.full(2 * n + 1, r))
                 if keys:
                     at = np.concatenate(row_of)
-                    cols = [part.column(c).to_numpy()[at] for c in (2, 3, 0, 1)]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(roles)), *map(pa.array, cols)], names=["key", "role", "h", "g", "owner", "line_no"])
+                    cols = [part.column(c).to_numpy()[at] for c in (0, 1)]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(roles)), *map(pa.array, cols)], names=["key", "role", "owner", "line_no"])
 
-    return worded.select("owner", "line_no", "h", "g", "words").mapInArrow(run, "key long, role int, h long, g long, owner long, line_no int")
+    return worded.select("owner", "line_no", "words").mapInArrow(run, "key long, role int, owner long, line_no int")
 
 
 def near_classes(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """h, g of the classes with an earlier class within one word edit."""
+    """owner, line_no (the earliest place) of the classes with an earlier class within one word edit."""
     worded = _with_words(docs, _candidates(classes))
     keys = durable(_neighbourhood(worded), "neighbourhoods")
-    order = F.struct("owner", "line_no", "h", "g")
-    least = keys.groupBy("key").agg(
-        *[F.min(F.when(F.col("role") == r, order)).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n")
-    )
+    order = F.struct("owner", "line_no")
+    least = keys.groupBy("key").agg(*[F.min(F.when(F.col("role") == r, order)).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n"))
     least = durable(least.where("n > 1").drop("n"), "least")
     partner = F.when(F.col("role") == 0, F.col("m0")).when(F.col("role") == 1, F.col("m2")).otherwise(F.col("m1"))
-    pairs = keys.join(least, "key").withColumn("p", partner).where("p IS NOT NULL AND (p.owner < owner OR (p.owner = owner AND p.line_no < line_no))")
-    pairs = durable(pairs.select("h", "g", F.col("p.h").alias("ph"), F.col("p.g").alias("pg")).distinct(), "pairs")
-    own = worded.select("h", "g", "words")
-    texts = pairs.join(own, ["h", "g"])
-    texts = durable(texts, "texts").join(own.select(F.col("h").alias("ph"), F.col("g").alias("pg"), F.col("words").alias("earlier")), ["ph", "pg"])
+    pairs = keys.hint("merge").join(least, "key").withColumn("p", partner).where("p IS NOT NULL AND (p.owner < owner OR (p.owner = owner AND p.line_no < line_no))")
+    pairs = durable(pairs.select("owner", "line_no", F.col("p.owner").alias("p_owner"), F.col("p.line_no").alias("p_line")).distinct(), "pairs")
+    texts = durable(pairs.join(worded.select("owner", "line_no", "words"), ["owner", "line_no"]), "texts")
+    texts = texts.join(worded.select(F.col("owner").alias("p_owner"), F.col("line_no").alias("p_line"), F.col("words").alias("earlier")), ["p_owner", "p_line"])
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ok = [within_one_edit(x.split(" "), y.split(" ")) for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist())]
             yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
-    return texts.select("h", "g", "words", "earlier").mapInArrow(verify, "h long, g long").distinct()
+    return texts.select("owner", "line_no", "words", "earlier").mapInArrow(verify, "owner long, line_no int").distinct()
 
 
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -188,9 +185,9 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     classes = lines.groupBy("h", "g").agg(first.alias("f"), F.count(F.lit(1)).alias("n"), *[F.first(f"k{i}").alias(f"k{i}") for i in range(4)])
     classes = durable(classes.select("h", "g", "f.owner", "f.line_no", "n", "k0", "k1", "k2", "k3"), "classes")
     near = durable(near_classes(texts, classes), "near").withColumn("near", F.lit(True))
-    doomed = classes.join(near, ["h", "g"], "left").where("n > 1 OR near")
+    doomed = classes.join(near, ["owner", "line_no"], "left").where("n > 1 OR near")
     doomed = durable(doomed.select("h", "g", F.when(F.col("near"), None).otherwise(F.col("owner")).alias("keep_owner"), F.when(F.col("near"), None).otherwise(F.col("line_no")).alias("keep_line")), "doomed")
-    gone = lines.select("owner", "line_no", "h", "g").join(doomed, ["h", "g"]).where("NOT coalesce(owner = keep_owner AND line_no = keep_line, false)")
+    gone = lines.select("owner", "line_no", "h", "g").hint("merge").join(doomed, ["h", "g"]).where("NOT coalesce(owner = keep_owner AND line_no = keep_line, false)")
     return gone.groupBy("owner").agg(F.collect_set("line_no").alias("gone"))
 
 
@@ -198,7 +195,8 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """``docs`` with the texts left, and n_lines, n_removed. Texts move once, to the decisions on them."""
     ship_package(docs.sparkSession)
     gone = durable(removals(docs, id_col, text_col), "gone").withColumnsRenamed({"owner": "__owner", "gone": "__gone"})
-    joined = docs.join(gone, F.col(id_col).cast("long") == F.col("__owner"), "left").drop("__owner")
+    # what decides grows with the texts: sorted and merged at every size
+    joined = docs.hint("merge").join(gone, F.col(id_col).cast("long") == F.col("__owner"), "left").drop("__owner")
     columns = docs.columns
     at = columns.index(text_col)
 
