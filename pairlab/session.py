@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import weakref
 import zipfile
 from pathlib import Path
 
@@ -12,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
 _LOCAL_ROOT: dict[str, str] = {}
+_PATHS: dict[int, tuple] = {}
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -34,7 +36,19 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = fresh_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    _PATHS[id(back)] = (weakref.ref(back, lambda _, key=id(back): _PATHS.pop(key, None)), path)
+    return back
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes tables that ``durable`` wrote and nothing reads any more."""
+    for t in tables:
+        _, path = _PATHS.pop(id(t), (None, None))
+        if path is not None:
+            sc = t.sparkSession.sparkContext
+            folder = sc._jvm.org.apache.hadoop.fs.Path(path).getParent()
+            folder.getFileSystem(sc._jsc.hadoopConfiguration()).delete(folder, True)
 
 
 def ship_package(spark: SparkSession) -> None:
