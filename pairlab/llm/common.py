@@ -2,40 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairlab.session import ship_package
-
-_LOCAL_ROOT: dict[str, str] = {}
-
-
-def shared_root(spark: SparkSession) -> str:
-    """Folder for intermediate tables: spark.checkpoint.dir of the session, a
-    temporary folder only where the session names none (single-machine tests)."""
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = _LOCAL_ROOT.setdefault("root", "")
-        if not root:
-            root = _LOCAL_ROOT["root"] = "file://" + tempfile.mkdtemp(prefix="pairlab-")
-    return root.rstrip("/")
-
-
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_root(spark)}/pairlab-{uuid.uuid4().hex}/{name}"
-
-
-def durable(df: DataFrame, name: str) -> DataFrame:
-    """Cuts lineage: writes ``df`` to the shared folder as Parquet and reads it back."""
-    spark = df.sparkSession
-    path = fresh_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
+from pairlab.session import discard, durable, fresh_path, ship_package, shared_root  # noqa: F401
 
 def partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))

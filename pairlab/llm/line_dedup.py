@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, StructField, StructType
 
-from pairlab.llm.common import durable
+from pairlab.llm.common import discard, durable
 from pairlab.session import ship_package
 
 MIN_WORDS = 5
@@ -91,7 +91,10 @@ def _candidates(classes: DataFrame) -> DataFrame:
     halves = durable(halves, "halves")
     shared = durable(halves.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k"), "shared")
     found = halves.hint("merge").join(shared, "k", "left_semi").select("h", "g").distinct()
-    return durable(classes.join(durable(found, "found"), ["h", "g"], "left_semi").select("h", "g", "owner", "line_no"), "candidates")
+    found = durable(found, "found")
+    candidates = durable(classes.join(found, ["h", "g"], "left_semi").select("h", "g", "owner", "line_no"), "candidates")
+    discard(halves, shared, found)
+    return candidates
 
 
 def _with_words(docs: DataFrame, candidates: DataFrame) -> DataFrame:
@@ -158,7 +161,9 @@ def _neighbourhood(worded: DataFrame) -> DataFrame:
 
 def near_classes(docs: DataFrame, classes: DataFrame) -> DataFrame:
     """owner, line_no (the earliest place) of the classes with an earlier class within one word edit."""
-    worded = _with_words(docs, _candidates(classes))
+    candidates = _candidates(classes)
+    worded = _with_words(docs, candidates)
+    discard(candidates)
     keys = durable(_neighbourhood(worded), "neighbourhoods")
     order = F.struct("owner", "line_no")
     least = keys.groupBy("key").agg(*[F.min(F.when(F.col("role") == r, order)).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n"))
@@ -166,15 +171,18 @@ def near_classes(docs: DataFrame, classes: DataFrame) -> DataFrame:
     partner = F.when(F.col("role") == 0, F.col("m0")).when(F.col("role") == 1, F.col("m2")).otherwise(F.col("m1"))
     pairs = keys.hint("merge").join(least, "key").withColumn("p", partner).where("p IS NOT NULL AND (p.owner < owner OR (p.owner = owner AND p.line_no < line_no))")
     pairs = durable(pairs.select("owner", "line_no", F.col("p.owner").alias("p_owner"), F.col("p.line_no").alias("p_line")).distinct(), "pairs")
-    texts = durable(pairs.join(worded.select("owner", "line_no", "words"), ["owner", "line_no"]), "texts")
-    texts = texts.join(worded.select(F.col("owner").alias("p_owner"), F.col("line_no").alias("p_line"), F.col("words").alias("earlier")), ["p_owner", "p_line"])
+    discard(keys, least)
+    with_own = durable(pairs.join(worded.select("owner", "line_no", "words"), ["owner", "line_no"]), "texts")
+    texts = with_own.join(worded.select(F.col("owner").alias("p_owner"), F.col("line_no").alias("p_line"), F.col("words").alias("earlier")), ["p_owner", "p_line"])
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ok = [within_one_edit(x.split(" "), y.split(" ")) for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist())]
             yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
 
-    return texts.select("owner", "line_no", "words", "earlier").mapInArrow(verify, "owner long, line_no int").distinct()
+    near = durable(texts.select("owner", "line_no", "words", "earlier").mapInArrow(verify, "owner long, line_no int").distinct(), "near")
+    discard(worded, pairs, with_own)
+    return near
 
 
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -184,17 +192,19 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     first = F.min(F.struct("owner", "line_no"))
     classes = lines.groupBy("h", "g").agg(first.alias("f"), F.count(F.lit(1)).alias("n"), *[F.first(f"k{i}").alias(f"k{i}") for i in range(4)])
     classes = durable(classes.select("h", "g", "f.owner", "f.line_no", "n", "k0", "k1", "k2", "k3"), "classes")
-    near = durable(near_classes(texts, classes), "near").withColumn("near", F.lit(True))
-    doomed = classes.join(near, ["owner", "line_no"], "left").where("n > 1 OR near")
+    near = near_classes(texts, classes)
+    doomed = classes.join(near.withColumn("near", F.lit(True)), ["owner", "line_no"], "left").where("n > 1 OR near")
     doomed = durable(doomed.select("h", "g", F.when(F.col("near"), None).otherwise(F.col("owner")).alias("keep_owner"), F.when(F.col("near"), None).otherwise(F.col("line_no")).alias("keep_line")), "doomed")
     gone = lines.select("owner", "line_no", "h", "g").hint("merge").join(doomed, ["h", "g"]).where("NOT coalesce(owner = keep_owner AND line_no = keep_line, false)")
-    return gone.groupBy("owner").agg(F.collect_set("line_no").alias("gone"))
+    gone = durable(gone.groupBy("owner").agg(F.collect_set("line_no").alias("gone")), "gone")
+    discard(lines, classes, near, doomed)
+    return gone
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with the texts left, and n_lines, n_removed. Texts move once, to the decisions on them."""
     ship_package(docs.sparkSession)
-    gone = durable(removals(docs, id_col, text_col), "gone").withColumnsRenamed({"owner": "__owner", "gone": "__gone"})
+    gone = removals(docs, id_col, text_col).withColumnsRenamed({"owner": "__owner", "gone": "__gone"})
     # what decides grows with the texts: sorted and merged at every size
     joined = docs.hint("merge").join(gone, F.col(id_col).cast("long") == F.col("__owner"), "left").drop("__owner")
     columns = docs.columns

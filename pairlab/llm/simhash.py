@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable, id_text, partitions
+from pairlab.llm.common import discard, durable, id_text, partitions
 from pairlab.session import ship_package
 
 SHINGLE = 4
@@ -191,12 +191,14 @@ def links(nodes: DataFrame) -> DataFrame:
     dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("anchor", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "fp")
     dealt = dealt.repartition(n, "anchor", "i", "j").sortWithinPartitions("anchor", "i", "j").mapInArrow(blocks, "a long, b long")
-    return usual.unionAll(dealt).distinct()
+    found = durable(usual.unionAll(dealt).distinct(), "links")
+    discard(rows, hot)
+    return found
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """node, root for the nodes of ``edges`` (a, b) that aren't their component's smallest: root is that one."""
-    edges = durable(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
+def components(links: DataFrame) -> DataFrame:
+    """node, root for the nodes of ``links`` (a, b) that aren't their component's smallest: root is that one."""
+    edges = durable(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     seen = None
     while True:
         # large star: a node's larger neighbours move to the smallest of it and its neighbours
@@ -204,10 +206,12 @@ def components(edges: DataFrame) -> DataFrame:
         least = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "least")
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         large = durable(large.distinct(), "large")
+        discard(edges, least)
         # small star: a node and its smaller neighbours move to the smallest of them
         least = durable(large.groupBy("u").agg(F.min("v").alias("m")), "least")
         moved = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
         edges = durable(moved.unionAll(least.select("u", F.col("m").alias("v"))).distinct(), "small")
+        discard(large, least)
         now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
         if now == seen:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
@@ -217,11 +221,14 @@ def components(edges: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fingerprint, component_id for every row."""
     own = durable(fingerprints(docs, id_col, text_col), "fingerprints")
-    nodes = own.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
-    nodes = durable(nodes, "nodes")
-    roots = durable(components(links(nodes.select("fp"))), "roots")
+    nodes = durable(own.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "nodes")
+    linked = links(nodes.select("fp"))
+    roots = durable(components(linked), "roots")
+    discard(linked)
     groups = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
     groups = durable(groups, "groups")
+    discard(nodes, roots)
     least = durable(groups.groupBy("root").agg(F.min("first_id").alias("component_id")), "least_ids")
     ids = durable(groups.join(least, "root").select("fp", "component_id"), "component_ids")
+    discard(groups, least)
     return own.join(ids, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
