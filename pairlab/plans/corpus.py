@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from pairlab.operators import alignment as AL
 from pairlab.operators import annotate as A
+from pairlab.operators import build as B
 from pairlab.operators import dedup as D
 from pairlab.operators import filters as FL
 from pairlab.operators import profile as P
@@ -423,3 +424,11 @@ _DC_BAND = "CASE WHEN dc < 5 THEN '4th grade or lower' WHEN dc < 6 THEN '5th to
 def readability_compare(spark, sf_dir):
     out = R.pooled(_budget(spark, sf_dir))
     return out.select("corpus", "chars", "n_words", *[F.round(c, 6).alias(c) for c in ("fk", "ease", "simplified", "dc")], "fk_band", "dc_band")
+
+
+@query("corpus_build", f"{CORPUS} SELECT row_id, media_id, caption, CAST(n_tok AS INTEGER) AS n_tok, CASE WHEN row_number() OVER (ORDER BY {DRAW}, row_id) <= {N_TEST} THEN 'test' ELSE 'train' END AS split FROM corpus")
+def corpus_build(spark, sf_dir):
+    """The whole build, its two splits together."""
+    found = B.build(lines(spark, sf_dir), B.Config(n_test=N_TEST))
+    columns = ["row_id", "media_id", "caption", "n_tok"]
+    return found.train.select(*columns, F.lit("train").alias("split")).unionAll(found.test.select(*columns, F.lit("test").alias("split")))
