@@ -14,22 +14,29 @@ repeated rows and null doc_ids are packed like any others (null before all ids);
 
 from __future__ import annotations
 
+import re
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable, id_text, partitions
+from pairlab.llm.common import begin, cached, durable, id_text, partitions
 from pairlab.session import ship_package
 
 LENGTH = 4096
 END = 2
 DIMENSIONS = 3
 BITS = 10
-CACHE = 300_000
+CACHE = 600_000
+#: Where a space can go in without a change of ids: the pre-tokenizer parts a letter or digit from a mark anyway.
+PARTING = re.compile(r"(?<=[^\W_])(?=[^\w\s]|_)")
+#: Class of each Latin-1 character: a letter or digit, white space, or a mark.
+CLASS = bytes(97 if chr(b).isalnum() else 32 if chr(b).isspace() else 46 for b in range(256))
 #: Characters that Python takes for white space and the vocabulary's pattern doesn't.
 ODD_WHITE = "\x1c\x1d\x1e\x1f"
 NULL_ID = -(2**63)
@@ -41,39 +48,77 @@ class WordTokens:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.no_truncation()
-        self.tokenizer.no_padding()
+        self.tokenizer, self.bare = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        for t in (self.tokenizer, self.bare):
+            t.no_truncation()
+            t.no_padding()
+        self.bare.normalizer = None  # for pieces that normalisation wouldn't change
+        self.code = "H" if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "I"
+        self.dtype = "<u2" if self.code == "H" else "<u4"
         self.known: dict[str, bytes] = {}
+        self.end = array(self.code, [END]).tobytes()
 
-    def _learn(self, pieces: list[str]) -> None:
-        if len(self.known) + len(pieces) > CACHE:
+    def _learn(self, pieces: set[str], by) -> None:
+        new = list(pieces.difference(self.known))
+        if len(self.known) + len(new) > CACHE:
             self.known.clear()
-        for p, e in zip(pieces, self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)):
-            self.known[p] = np.array(e.ids, dtype="<u4").tobytes()
+            new = list(pieces)
+        code, known = self.code, self.known
+        for p, e in zip(new, by.encode_batch_fast(new, add_special_tokens=False)):
+            known[p] = array(code, e.ids).tobytes()
+
+    @staticmethod
+    def _plain(t: str) -> str | None:
+        """The text lower-cased and parted from marks, so that fewer pieces differ; none where that could change an id."""
+        try:
+            t.encode("latin-1")  # there lower-casing is the vocabulary's own, and normalisation does nothing
+        except UnicodeEncodeError:
+            return None
+        if "<|" in t or any(c in t for c in ODD_WHITE):  # could be a special token, or white space to Python alone
+            return None
+        t = t.lower()
+        if "\x85" in t or "\xa0" in t:
+            t = t.replace("\x85", " ").replace("\xa0", " ")
+        if b".." in t.encode("latin-1").translate(CLASS):
+            return PARTING.sub(" ", t)
+        return t.replace(". ", " . ").replace(", ", " , ").replace(".\n", " .\n")
 
     def __call__(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text, closed by END."""
-        end = np.array([END], dtype="<u4").tobytes()
-        out = []
-        for t in texts:
-            if any(c in t for c in ODD_WHITE):
-                ids = np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes()
+        """Ids of each text in ``dtype``, closed by END."""
+        out: list[bytes] = [b""] * len(texts)
+        plain: tuple[list[int], list[str]] = ([], [])
+        for i, t in enumerate(texts):
+            if (p := self._plain(t)) is not None:
+                plain[0].append(i)
+                plain[1].append(p)
+            elif any(c in t for c in ODD_WHITE):
+                out[i] = array(self.code, self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() + self.end
             else:
-                pieces, known = t.split(), self.known
-                try:
-                    ids = b"".join([known[p] for p in pieces])
-                except KeyError:
-                    new = {p for p in pieces if p not in known}
-                    if len(known) + len(new) > CACHE:
-                        new = set(pieces)
-                    self._learn(list(new))
-                    ids = b"".join([known[p] for p in pieces])
-            out.append(ids + end)
+                pieces = t.split()
+                self._learn(set(pieces), self.tokenizer)
+                known = self.known
+                out[i] = b"".join([known[p] for p in pieces]) + self.end
+        if plain[0]:
+            # pieces as dictionary codes: Python sees each differing piece of the batch once
+            lists = pc.ascii_split_whitespace(pa.array(plain[1], pa.large_string()))
+            coded = lists.flatten().dictionary_encode()
+            differ = coded.dictionary.to_pylist()
+            self._learn(set(differ), self.bare)
+            ids = [self.known[p] for p in differ]
+            pool = np.frombuffer(b"".join(ids), dtype=self.dtype)
+            sizes = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids)) // pool.itemsize
+            code = coded.indices.to_numpy()
+            n = sizes[code]
+            upto = np.concatenate([[0], np.cumsum(n)])
+            flat = pool[np.repeat((np.cumsum(sizes) - sizes)[code] - upto[:-1], n) + np.arange(upto[-1])]
+            ends = upto[lists.offsets.to_numpy()]
+            for i, a, b in zip(plain[0], ends, ends[1:]):
+                out[i] = flat[a:b].tobytes() + self.end
         return out
 
 
 _LOADED: dict[str, WordTokens] = {}
+cached("packing", _LOADED.clear)
 
 
 def tokens(path: str) -> WordTokens:
@@ -119,19 +164,20 @@ def hilbert_key(grid: np.ndarray, bits: int = BITS) -> np.ndarray:
 
 
 def tokenised(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n, x, ids: token count, hashed vector and ids (16 bits each where all fit, else 32)."""
+    """doc_id, n, x, ids: token count, hashed vector and ids (16 bits each where the vocabulary fits, else 32)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("packing")
         encode, rows = tokens(vocabulary), directions()
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
+            for lo in range(0, b.num_rows, 1500):
+                part = b.slice(lo, 1500)
                 n, xs, ids = [], [], []
                 for raw in encode(part.column(1).to_pylist()):
-                    a = np.frombuffer(raw, dtype="<u4")
+                    a = np.frombuffer(raw, dtype=encode.dtype)
                     n.append(len(a))
                     xs.append(rows[a & 0xFFFF].mean(axis=0, dtype=np.float64).tolist())
-                    ids.append(b"\x02" + a.astype("<u2").tobytes() if a.max() < 1 << 16 else b"\x04" + raw)
+                    ids.append(raw)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(xs, pa.list_(pa.float64())), pa.array(ids, pa.binary())], names=["doc_id", "n", "x", "ids"])
 
     rows = id_text(docs, id_col, text_col).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
@@ -187,11 +233,15 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, id_col: str = "
         if first is not None:
             yield pa.RecordBatch.from_arrays([pa.array([v], pa.int64()) for v in (*first, n)], names=["key", "doc_id", "n"])
 
-    ranges = light.repartitionByRange(n_parts, "key", "doc_id").mapInArrow(range_total, "key long, doc_id long, n long")
+    # a document stands in the sample of the ranges once for each sequence it fills, so ranges hold like numbers of ids;
+    # more ranges than parts: a part is a run of ranges with its share of the ids
+    light = light.withColumn("w", F.explode(F.sequence(F.lit(0), F.floor(F.col("n") / length)))).withColumn("n", F.when(F.col("w") == 0, F.col("n")).otherwise(0))
+    ranges = light.select("key", "doc_id", "n").repartitionByRange(4 * n_parts, "key", "doc_id").mapInArrow(range_total, "key long, doc_id long, n long")
     found = sorted(tuple(r) for r in ranges.collect())  # a row for each partition
     cut_keys = np.array([r[0] for r in found], dtype=np.int64)
     cut_ids = np.array([r[1] for r in found], dtype=np.int64)
     starts = np.concatenate([[0], np.cumsum([r[2] for r in found])]).astype(np.int64)
+    part_of = np.minimum(starts[:-1] * n_parts // max(total, 1), n_parts - 1).astype(np.int32)
     tail = tail_cuts(total, length)
 
     # 2: the ids move to their range once, in order
@@ -204,15 +254,15 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, id_col: str = "
             for r in np.flatnonzero((at >= 0) & (cut_keys[np.maximum(at, 0)] == k)):
                 lo, hi = lo_of[at[r]], at[r] + 1
                 at[r] = lo + np.searchsorted(cut_ids[lo:hi], i[r], "right") - 1
-            yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(k), b.column(0), b.column(1), b.column(3)], names=["range", "key", "doc_id", "n", "ids"])
+            yield pa.RecordBatch.from_arrays([pa.array(part_of[at]), pa.array(at.astype(np.int32)), pa.array(k), b.column(0), b.column(1), b.column(3)], names=["part", "range", "key", "doc_id", "n", "ids"])
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         line: dict[int, int] = {}
         for b in batches:
             out: list[tuple] = []
-            for rng, doc_id, n, raw in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(4)):
-                view = memoryview(raw.as_buffer())
-                ids = np.frombuffer(view[1:], dtype="<u2" if view[0] == 2 else "<u4").astype("<u4")
+            for rng, doc_id, n, raw in zip(*(b.column(c).to_pylist() for c in (1, 3, 4)), b.column(5)):
+                view = raw.as_buffer()
+                ids = np.frombuffer(view, dtype="<u2" if view.size == 2 * n else "<u4").astype("<u4")
                 at = line.setdefault(rng, int(starts[rng]))
                 done = 0
                 while done < n:
@@ -229,5 +279,5 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, id_col: str = "
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], schema=PIECES)
 
-    placed = rows.select("doc_id", "n", "x", "ids").mapInArrow(place, "range int, key long, doc_id long, n long, ids binary")
-    return placed.repartitionById(max(1, len(found)), "range").sortWithinPartitions("range", "key", "doc_id", "n").mapInArrow(cut, PIECES_DDL)
+    placed = rows.select("doc_id", "n", "x", "ids").mapInArrow(place, "part int, range int, key long, doc_id long, n long, ids binary")
+    return placed.repartitionById(n_parts, "part").sortWithinPartitions("range", "key", "doc_id", "n").mapInArrow(cut, PIECES_DDL)
