@@ -17,7 +17,7 @@ CLOSED = {
 SYMBOLS = list("%$+=<>|*#&@~^€£§°")
 #: One letter for each tag; sentences are tagged as strings of these.
 LETTER = {"NOUN": "N", "PROPN": "P", "CCONJ": "C", "SCONJ": "S", "VERB": "V", "SYM": "Y", "NUM": "M", "ADP": "A", "ADJ": "J", "DET": "D", "PRON": "R", "AUX": "X", "PART": "T", "ADV": "B", "PUNCT": "U"}
-ADVERB_END, VERB_END, ADJECTIVE_END = "ly$", "(ing|ed|ize|ise|ify)$", "(ous|ful|ive|able|ible|al|ic|ish|less)$"
+ADVERB_END, VERB_END, ADJECTIVE_END = ["ly"], "ing ed ize ise ify".split(), "ous ful ive able ible al ic ish less".split()
 
 #: Stop words that vote for a sentence's language.
 STOP_WORDS = {

@@ -8,6 +8,7 @@ function as a model-backed engine instead."""
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -55,20 +56,37 @@ def spans(sent_toks: Column | str) -> Column:
     return F.aggregate(_col(sent_toks), empty, grow)
 
 
-def tag_letter(token: Column, place: Column) -> Column:
-    """Tag of a token at 0-based ``place`` in its sentence."""
-    low = F.lower(token)
-    out = F.when(token.rlike(r"^\p{N}+$"), lex.LETTER["NUM"]).when(token.isin(lex.SYMBOLS), lex.LETTER["SYM"]).when(~token.rlike(r"^[\p{L}\p{N}]"), lex.LETTER["PUNCT"])
+def tag_letter(token: Column, low: Column, first: bool) -> Column:
+    """Tag of a token, given its lower-cased form and whether it begins its sentence.
+
+    One set tells most words apart from the closed classes before any class is looked at; the classes are disjoint
+    from numbers and marks, so the order of tests doesn't matter there."""
+    letter = lex.LETTER
+    closed = F.when(low.isin(lex.CLOSED["DET"]), letter["DET"])
     for tag, words in lex.CLOSED.items():
-        out = out.when(low.isin(words), lex.LETTER[tag])
-    out = out.when((place > 0) & token.rlike(r"^\p{Lu}"), lex.LETTER["PROPN"])
-    out = out.when(low.rlike(lex.ADVERB_END), lex.LETTER["ADV"]).when(low.rlike(lex.VERB_END), lex.LETTER["VERB"])
-    return out.when(low.rlike(lex.ADJECTIVE_END), lex.LETTER["ADJ"]).otherwise(lex.LETTER["NOUN"])
+        closed = closed.when(low.isin(words), letter[tag])
+    ends = lambda group: reduce(lambda a, b: a | b, [low.endswith(e) for e in group])
+    by_end = F.when(ends(lex.ADVERB_END), letter["ADV"]).when(ends(lex.VERB_END), letter["VERB"]).when(ends(lex.ADJECTIVE_END), letter["ADJ"]).otherwise(letter["NOUN"])
+    named = lambda capital: by_end if first else F.when(capital, letter["PROPN"]).otherwise(by_end)
+    out = F.when(low.isin([w for words in lex.CLOSED.values() for w in words]), closed)
+    # plain letters need no pattern
+    out = out.when((low >= "a") & (low < "{"), named((token >= "A") & (token < "[")))
+    out = out.when(token.isin(lex.SYMBOLS), letter["SYM"]).when(token.rlike(r"^\p{N}+$"), letter["NUM"])
+    return out.when(token.rlike(r"^[\p{L}\p{N}]"), named(token.rlike(r"^\p{Lu}"))).otherwise(letter["PUNCT"])
+
 
+def lowered(sent_toks: Column | str) -> Column:
+    return F.transform(_col(sent_toks), lambda s: F.transform(s, F.lower))
 
-def sentence_tags(sent_toks: Column | str) -> Column:
+
+def sentence_tags(sent_toks: Column | str, sent_low: Column | str | None = None) -> Column:
     """One string of tag letters for each sentence."""
-    return F.transform(_col(sent_toks), lambda s: F.array_join(F.transform(s, lambda t, i: tag_letter(t, i)), ""))
+
+    def tags(s: Column, low: Column) -> Column:
+        inner = F.array_join(F.zip_with(s, low, lambda t, w: tag_letter(t, w, False)), "")
+        return F.concat(tag_letter(F.get(s, F.lit(0)), F.get(low, F.lit(0)), True), F.substring(inner, F.lit(2), F.length(inner)))
+
+    return F.zip_with(_col(sent_toks), lowered(sent_toks) if sent_low is None else _col(sent_low), tags)
 
 
 def pos(sent_tags: Column | str) -> Column:
@@ -136,34 +154,41 @@ def entities(sent_toks: Column | str, sent_tags: Column | str) -> Column:
     return F.flatten(F.transform(both, lambda x: F.when(x["t"].rlike("[PM]"), of_sentence(x["s"], x["t"])).otherwise(F.array().cast(ENTITY))))
 
 
-def votes(toks: Column, lang: str) -> Column:
-    return F.size(F.filter(toks, lambda t: F.lower(t).isin(lex.STOP_WORDS[lang])))
+def languages(sent_low: Column | str) -> Column:
+    """Language of each sentence of lower-cased tokens by stop words: most votes, the first of the list at a tie, 'und' at none."""
+
+    def among(words: list[str]):
+        return lambda t: t.isin(words)
 
+    def language(stops: Column) -> Column:
+        counted = F.array(*[F.struct(F.size(F.filter(stops, among(w))).alias("v"), F.lit(-k).alias("k"), F.lit(lang).alias("lang")) for k, (lang, w) in enumerate(lex.STOP_WORDS.items())])
+        return F.when(F.size(stops) == 0, "und").otherwise(F.array_max(counted)["lang"])
 
-def languages(sent_toks: Column | str) -> Column:
-    """Language of each sentence by stop words: most votes, the first of the list at a tie, 'und' at none."""
+    every = sorted({w for words in lex.STOP_WORDS.values() for w in words})
+    return F.transform(F.transform(_col(sent_low), lambda s: F.filter(s, lambda t: t.isin(every))), language)
 
-    def language(s: Column) -> Column:
-        counted = F.array(*[F.struct(votes(s, lang).alias("v"), F.lit(-k).alias("k"), F.lit(lang).alias("lang")) for k, lang in enumerate(lex.STOP_WORDS)])
-        best = F.array_max(counted)
-        return F.when(best["v"] > 0, best["lang"]).otherwise("und")
 
-    return F.transform(_col(sent_toks), language)
+def once(df: DataFrame, **columns: Column) -> DataFrame:
+    """Adds costly columns so that they are computed once for each row.
+
+    A filter on a computed column is pushed below the projection with the expression written out, once for every use. Nothing
+    is pushed through a generator, so here one makes a single row of each."""
+    return df.select("*", F.inline(F.array(F.struct(*[c.alias(k) for k, c in columns.items()]))))
 
 
 def structure(captions: DataFrame) -> DataFrame:
     """The cheap part: tokens, sentences and their sizes."""
-    df = captions.withColumn("sent_toks", sentences("caption"))
-    df = df.withColumns({"toks": F.flatten("sent_toks"), "n_sent": F.size("sent_toks"), "_sizes": F.transform("sent_toks", F.size)})
-    return df.withColumns(
-        {"n_tok": F.size("toks"), "sent_len_min": F.coalesce(F.array_min("_sizes"), F.lit(0)), "sent_len_max": F.coalesce(F.array_max("_sizes"), F.lit(0)), "sent_spans": spans("sent_toks")}
-    ).drop("_sizes")
+    df = once(captions, sent_toks=sentences("caption"))
+    sizes = F.transform("sent_toks", F.size)
+    df = once(df, n_sent=F.size("sent_toks"), n_tok=F.aggregate(sizes, F.lit(0), lambda a, x: a + x), sent_len_min=F.coalesce(F.array_min(sizes), F.lit(0)), sent_len_max=F.coalesce(F.array_max(sizes), F.lit(0)))
+    return df.withColumns({"toks": F.flatten("sent_toks"), "sent_spans": spans("sent_toks")})
 
 
 def linguistics(df: DataFrame, conj_tags=("CONJ", "CCONJ")) -> DataFrame:
     """The costly part, over ``structure``: tags, counts, entities, languages, ratios."""
-    df = df.withColumn("sent_tags", sentence_tags("sent_toks"))
-    df = df.withColumns({"tags": F.array_join("sent_tags", ""), "ents": entities("sent_toks", "sent_tags"), "sent_langs": languages("sent_toks")})
+    df = once(df, sent_low=lowered("sent_toks"))
+    df = once(df, sent_tags=sentence_tags("sent_toks", "sent_low"), sent_langs=languages("sent_low")).drop("sent_low")
+    df = once(df, tags=F.array_join("sent_tags", ""), ents=entities("sent_toks", "sent_tags"))
     letters = conj_letters(conj_tags)
     counts = {k: tag_count("tags", v) for k, v in TAG_COLUMNS.items()}
     counts["n_conj"] = tag_count("tags", letters) if letters else F.lit(0)
@@ -204,7 +229,7 @@ def tag_sql(token: str, place: str) -> str:
     case = [f"WHEN regexp_full_match({token}, '\\p{{N}}+') THEN 'M'", f"WHEN {token} IN ({_words(lex.SYMBOLS)}) THEN 'Y'", f"WHEN NOT regexp_matches({token}, '^[\\p{{L}}\\p{{N}}]') THEN 'U'"]
     case += [f"WHEN lower({token}) IN ({_words(w)}) THEN '{lex.LETTER[t]}'" for t, w in lex.CLOSED.items()]
     case.append(f"WHEN {place} > 1 AND regexp_matches({token}, '^\\p{{Lu}}') THEN 'P'")
-    case += [f"WHEN regexp_matches(lower({token}), '{e}') THEN '{t}'" for e, t in ((lex.ADVERB_END, "B"), (lex.VERB_END, "V"), (lex.ADJECTIVE_END, "J"))]
+    case += [f"WHEN regexp_matches(lower({token}), '{e}') THEN '{t}'" for e, t in ((f"({'|'.join(g)})$", t) for g, t in ((lex.ADVERB_END, "B"), (lex.VERB_END, "V"), (lex.ADJECTIVE_END, "J")))]
     return "CASE " + " ".join(case) + " ELSE 'N' END"
 
 
