@@ -30,7 +30,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from pairlab.llm.common import id_text
+from pairlab.llm.common import begin, cached, id_text
 
 #: The white space class of the split pattern, and the pattern itself.
 WHITE = "\\t-\\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
@@ -199,6 +199,7 @@ class TokenAutomaton:
 
 
 _LOADED: dict[str, TokenAutomaton] = {}
+cached("bpe", _LOADED.clear)
 
 
 def automaton(path: str) -> TokenAutomaton:
@@ -212,6 +213,7 @@ def encode_documents(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", t
     """doc_id, ids: the token ids of every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("bpe")
         machine = automaton(vocabulary)
         for b in batches:
             for lo in range(0, b.num_rows, 1000):
@@ -227,6 +229,7 @@ def round_trip(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_co
     schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("bpe")
         machine = automaton(vocabulary)
         names = machine.text_of
         for b in batches:

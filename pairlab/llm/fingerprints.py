@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable, id_text, partitions
+from pairlab.llm.common import begin, durable, id_text, partitions
 from pairlab.session import ship_package
 
 FLAG_BITS = 20
@@ -69,6 +69,7 @@ def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     in another range, and the first, which is the next one of another, leave with their texts."""
     from pyspark import TaskContext
 
+    begin("fingerprints")
     part = TaskContext.get().partitionId()
     held: tuple | None = None
     first = True

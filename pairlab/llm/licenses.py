@@ -19,7 +19,7 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 
-from pairlab.llm.common import id_text
+from pairlab.llm.common import begin, id_text
 from pairlab.session import ship_package
 
 #: Short notices as their publishers word them.
@@ -155,6 +155,7 @@ def scan_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("licenses")
         if not _SCANNER:
             _SCANNER.append(Scanner())
         for b in batches:

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, StructField, StructType
 
-from pairlab.llm.common import discard, durable
+from pairlab.llm.common import begin, discard, durable
 from pairlab.session import ship_package
 
 MIN_WORDS = 5
@@ -62,6 +62,7 @@ def _lines(docs: DataFrame) -> DataFrame:
     """One row for each line that can go: owner, line_no, h, g (its 128 bits) and its four half keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("line_dedup")
         for b in batches:
             for lo in range(0, b.num_rows, 500):
                 part = b.slice(lo, 500)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable, id_text
+from pairlab.llm.common import begin, cached, durable, id_text, trim
 from pairlab.session import ship_package
 
 BUCKETS = 2048  # of which the first SHAPES are surface shapes
@@ -34,7 +34,7 @@ NONZERO = 4
 SAMPLE = 20_000  # at most so many labelled documents are learned from
 FOLDS = 5
 THRESHOLD = 0.3
-CACHE = 400_000
+CACHE = 200_000
 CHUNK = 64  # buckets in a row of the partial sums
 
 
@@ -90,6 +90,7 @@ class Coder:
 
 
 _CODER: list[Coder] = []
+cached("quality", _CODER.clear)
 
 
 def coder() -> Coder:
@@ -98,6 +99,18 @@ def coder() -> Coder:
     return _CODER[0]
 
 
+def per_task(run):
+    """A task's codes go with it: they are cheap to make again."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("quality")
+        yield from run(batches)
+        _CODER.clear()
+        trim()
+
+    return task
+
+
 def context_vectors(docs: DataFrame) -> np.ndarray:
     """The bucket table of context vectors over all documents, each of length 1 (or zero)."""
 
@@ -146,7 +159,7 @@ def context_vectors(docs: DataFrame) -> np.ndarray:
         return pa.table({"chunk": table.column("chunk").slice(0, 1), "part": pa.array([0], pa.int32()), "sums": pa.array([total.tobytes()], pa.binary())})
 
     schema = "chunk int, part int, sums binary"
-    parts = docs.select("doc_id", "text").mapInArrow(run, schema)
+    parts = docs.select("doc_id", "text").mapInArrow(per_task(run), schema)
     # two levels of sums: a group has a 64th of the tasks' rows, then 64 rows
     found = parts.groupBy("chunk", "part").applyInArrow(merge, schema).groupBy("chunk").applyInArrow(merge, schema)
     out = np.zeros((BUCKETS // CHUNK, CHUNK * DIMENSIONS))
@@ -261,7 +274,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
             x = pool(b.column(0).to_pylist(), vectors)
             yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), b.column(3), pa.array([r.tobytes() for r in x], pa.binary())], names=["doc_id", "quality", "held", "x"])
 
-    rows = learned.select("text", "doc_id", "quality", "held").mapInArrow(run, "doc_id long, quality int, held boolean, x binary").collect()
+    rows = learned.select("text", "doc_id", "quality", "held").mapInArrow(per_task(run), "doc_id long, quality int, held boolean, x binary").collect()
     rows.sort(key=lambda r: (r["doc_id"], r["quality"], r["x"]))
     x = np.array([np.frombuffer(r["x"], dtype=np.float32) for r in rows]).reshape(len(rows), 4 * DIMENSIONS + 2)
     return vectors, train(x, np.array([r["quality"] for r in rows], dtype=np.int64), np.array([r["held"] for r in rows], dtype=bool))
@@ -278,7 +291,7 @@ def score(docs: DataFrame, vectors: np.ndarray, net: Network) -> DataFrame:
                 s = net.score(pool(part.column(1).to_pylist(), vectors))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(s, pa.float64())], names=["doc_id", "score"])
 
-    scored = id_text(docs).mapInArrow(run, "doc_id long, score double")
+    scored = id_text(docs).mapInArrow(per_task(run), "doc_id long, score double")
     held = F.coalesce(fold_of("doc_id") == 0, F.lit(False))
     return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
 
@@ -304,4 +317,4 @@ def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
                 s = net.score(pool([t or "" for t in part.column(at).to_pylist()], vectors))
                 yield part.filter(pa.array(s >= THRESHOLD))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(per_task(run), schema)

@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from pairlab.llm.common import begin
+
 BLOCK_ROWS = 65_536
 QUERY_BLOCK = 4_096
 SCALE = 1024
@@ -183,6 +185,7 @@ def _scorer(query_ids: np.ndarray, queries: np.ndarray, k: int):
         return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], schema=RESULT)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("topk")
         ids: list[np.ndarray] = []
         ints: list[np.ndarray] = []
         held = 0

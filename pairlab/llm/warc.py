@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable, fresh_path, partitions
+from pairlab.llm.common import begin, durable, fresh_path, partitions
 from pairlab.session import ship_package
 
 CHUNK = 64 << 10
@@ -61,6 +61,7 @@ def write_archives(records: DataFrame, folder: str) -> DataFrame:
     """Writes the records of ``classify``; path, records, bytes for each archive written."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("warc")
         from pyarrow import fs
 
         store, root = fs.FileSystem.from_uri(folder)
