@@ -94,9 +94,9 @@ def test_annotation_invariants(spark, tiny):
         | (F.size(A.pos("sent_tags")) != F.col("n_tok"))
     )
     assert bad.count() == 0
-    r = A.annotate(frame(spark, ["The old Eiffel Tower in France was quickly painted in 1889."])).first()
+    r = A.annotate(frame(spark, ["The old Silver Lake in France was quickly mapped in 1889."])).first()
     assert A.annotate(frame(spark, ["x"])).select(A.pos("sent_tags").alias("p")).first().p == ["NOUN"]
-    assert r.ent_texts == ["Eiffel Tower", "France", "1889"] and r.ent_types == ["NAME", "GPE", "DATE"]
+    assert r.ent_texts == ["Silver Lake", "France", "1889"] and r.ent_types == ["NAME", "GPE", "DATE"]
 
 
 def test_model_backed_engine(spark):
