@@ -76,8 +76,11 @@ def template_tree(labelled: DataFrame, p: TreeParams) -> DataFrame:
         at = ["host", *path]
         kids = nodes.groupBy(*at, s).agg(F.sum("n").alias("kid_n"))
         wide = kids.groupBy(*at).agg(F.count(F.lit(1)).alias("fan")).where(F.col("fan") > p.fanout)
-        rare = kids.where(F.col("kid_n") < p.support).join(wide, at).select(*at, s, F.lit("*").alias("wild"))
-        nodes = nodes.join(rare, [*at, s], "left").withColumn(f"t{i}", F.coalesce("wild", s)).drop("wild")
+        if wide.isEmpty():  # most levels of most tables: nothing to join
+            nodes = nodes.withColumn(f"t{i}", F.col(s))
+        else:
+            rare = kids.where(F.col("kid_n") < p.support).join(wide, at).select(*at, s, F.lit("*").alias("wild"))
+            nodes = nodes.join(rare, [*at, s], "left").withColumn(f"t{i}", F.coalesce("wild", s)).drop("wild")
         path.append(f"t{i}")
     overall = nodes.agg((F.sum("blocked") / F.greatest(F.sum("known"), F.lit(1))).alias("base"))
     leaf, parent = ["host", *path], ["host", *path[:-2]]
