@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairlab.operators.alignment import dot
-from pairlab.session import ship_package
+from pairlab.session import durable, ship_package
 
 QUERY_BLOCK = 4096
 KS = (1, 5, 10)
@@ -220,7 +220,8 @@ def bow_topk(queries: DataFrame, docs: DataFrame, k: int = 1) -> DataFrame:
     terms = lambda df, i: df.select(i, F.explode(F.transform("toks", F.lower)).alias("t")).groupBy(i, "t").agg(F.count(F.lit(1)).alias("tf"))
     q, d = terms(queries, "query_id").withColumnRenamed("tf", "qtf"), terms(docs, "doc_id")
     n = docs.agg(F.count(F.lit(1)).alias("n"))  # one row
-    d = d.join(q.select("t").distinct(), "t", "left_semi")
+    # postings of the queries' terms only, counted once and used twice
+    d = durable(d.join(q.select("t").distinct(), "t", "left_semi"), "postings")
     idf = d.groupBy("t").agg(F.count(F.lit(1)).alias("df")).crossJoin(F.broadcast(n)).select("t", F.log((F.col("n") + 1) / (F.col("df") + 1)).alias("idf"))
     s = q.join(idf, "t").join(d, "t").groupBy("query_id", "doc_id").agg(F.round(F.sum(F.col("qtf") * F.col("tf") * F.col("idf") * F.col("idf")), 4).alias("score"))
     w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "doc_id")

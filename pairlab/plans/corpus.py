@@ -14,6 +14,7 @@ from pairlab.operators import readability as R
 from pairlab.operators import sampling as SA
 from pairlab.operators import split as S
 from pairlab.plans.registry import query
+from pairlab.session import durable
 from pairlab.sources.captions import UNITS, captions, captions_sql, table
 
 LINES = captions_sql("line")
@@ -365,8 +366,9 @@ def token_histogram(spark, sf_dir):
 COMPARED = {"W": "line", "C": "benchmark", "F": "turn"}
 
 
-def three_corpora(spark, sf_dir):
-    return {name: corpus_lines(spark, sf_dir) if unit == "line" else A.annotate(captions(spark, sf_dir, unit)) for name, unit in COMPARED.items()}
+def three_corpora(spark, sf_dir, engine=A.annotate):
+    """The final corpus, and the two contrasts as ``engine`` leaves them."""
+    return {name: corpus_lines(spark, sf_dir) if unit == "line" else engine(captions(spark, sf_dir, unit)) for name, unit in COMPARED.items()}
 
 
 def _three_sql(columns: str) -> str:
@@ -391,10 +393,11 @@ BUDGET = 8_000
 
 def _budget(spark, sf_dir):
     both = None
-    for name, df in three_corpora(spark, sf_dir).items():
+    for name, df in three_corpora(spark, sf_dir, A.structure).items():
         part = df.select(F.lit(name).alias("corpus"), "row_id", "caption", "toks", "n_sent")
         both = part if both is None else both.unionByName(part)
-    return SA.char_budget(both, BUDGET)
+    # read three times by the sampler: annotated once, then a table
+    return SA.char_budget(durable(both, "three_corpora"), BUDGET)
 
 
 SAMPLED = f"""WITH {_three_sql('row_id, caption, toks, n_sent')}, sampled AS (SELECT * FROM three QUALIFY sum(len(caption)) OVER (PARTITION BY corpus ORDER BY {DRAW}, row_id ROWS UNBOUNDED PRECEDING) <= {BUDGET})"""

@@ -13,6 +13,7 @@ from pairlab.operators import annotate as A
 from pairlab.operators import split as S
 from pairlab.plans.corpus import CORPUS, LINES, N_TEST, STRUCTURED, corpus_lines, lines
 from pairlab.plans.registry import query
+from pairlab.session import durable
 from pairlab.sources.captions import captions, captions_sql, table
 
 
@@ -348,7 +349,7 @@ def word_counts(spark, sf_dir):
     SELECT media_id, word, round(tf * ln(n / CAST(df AS DOUBLE)), 5) AS weight FROM tf JOIN df USING (word), n""",
 )
 def tf_idf(spark, sf_dir):
-    tf = _doc_words(spark, sf_dir).groupBy("media_id", "word").agg(F.count(F.lit(1)).alias("tf"))
+    tf = durable(_doc_words(spark, sf_dir).groupBy("media_id", "word").agg(F.count(F.lit(1)).alias("tf")), "tf")
     df = tf.groupBy("word").agg(F.count(F.lit(1)).alias("df")).where("df >= 5")
     n = F.broadcast(tf.agg(F.countDistinct("media_id").alias("n")))  # one row
     return tf.join(df, "word").crossJoin(n).select("media_id", "word", F.round(F.col("tf") * F.log(F.col("n") / F.col("df")), 5).alias("weight"))

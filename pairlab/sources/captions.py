@@ -19,6 +19,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """Rows of a table with too few files or row groups to fill the cluster, dealt out once; larger tables stay as they lie."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < 2 * cores else df
+
+
 def read_captions(spark: SparkSession, path: str, fmt: str = "csv", schema: StructType | None = None) -> DataFrame:
     """Captions from a file or folder: csv, json, parquet, orc with a fixed schema; text has one
     caption a line, html a file's title; both keep the file as media id."""
@@ -37,7 +43,7 @@ def read_captions(spark: SparkSession, path: str, fmt: str = "csv", schema: Stru
 def captions(spark: SparkSession, sf_dir: str, unit: str = "line") -> DataFrame:
     """The caption view ``unit`` over the tables of ``sf_dir``."""
     if unit in ("line", "doc"):
-        docs = table(spark, sf_dir, "documents")
+        docs = spread(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"))
         if unit == "doc":
             return docs.where(F.trim("text") != "").select((F.col("doc_id") * LINES_PER_DOC).alias("row_id"), F.col("doc_id").alias("media_id"), F.trim("text").alias("caption"), "lang", "source")
         lines = docs.select("doc_id", "lang", "source", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
