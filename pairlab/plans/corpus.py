@@ -84,7 +84,13 @@ def sentence_language(spark, sf_dir):
     return A.annotate(lines(spark, sf_dir)).select("row_id", "sent_langs")
 
 
-@query("dep_counts")
+_DEPS = " UNION ALL ".join(
+    [f"SELECT row_id, '{label}' AS label, len(tags) - len(replace(tags, '{letter}', '')) AS n FROM annotated" for letter, label in A.DEP_LABEL.items()]
+    + ["SELECT row_id, 'root', len(list_filter(sent_tags, lambda s: regexp_matches(s, '[NPVX]'))) FROM annotated"]
+)
+
+
+@query("dep_counts", f"{ANNOTATED}, deps AS ({_DEPS}) SELECT row_id, label, CAST(n AS INTEGER) AS n FROM deps WHERE n > 0")
 def dep_counts(spark, sf_dir):
     df = A.annotate(lines(spark, sf_dir)).select("row_id", F.explode(A.dep_counts("sent_tags")).alias("label", "n"))
     return df.select("row_id", "label", "n")

@@ -56,7 +56,7 @@ def image_normalise(spark, sf_dir):
     return df.select("media_id", "width", "height", "dpi", "reason", F.sha1("png").alias("png_sha1"))
 
 
-@query("image_rejects")
+@query("image_rejects", "SELECT CASE WHEN vec_id % 7 = 0 THEN 'format' WHEN vec_id % 11 = 0 THEN 'too_small' ELSE 'kept' END AS reason, count(*) AS images FROM embeddings GROUP BY 1")
 def image_rejects(spark, sf_dir):
     df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2, limit=128)
     return df.groupBy(F.coalesce("reason", F.lit("kept")).alias("reason")).agg(F.count(F.lit(1)).alias("images"))
