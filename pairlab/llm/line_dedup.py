@@ -203,8 +203,10 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with the texts left, and n_lines, n_removed. Texts move once, to the decisions on them."""
+    """``docs`` with the texts left, and n_lines, n_removed (which replace columns of these names). Texts move once,
+    to the decisions on them."""
     ship_package(docs.sparkSession)
+    docs = docs.drop("n_lines", "n_removed")
     gone = removals(docs, id_col, text_col).withColumnsRenamed({"owner": "__owner", "gone": "__gone"})
     # what decides grows with the texts: sorted and merged at every size
     joined = docs.hint("merge").join(gone, F.col(id_col).cast("long") == F.col("__owner"), "left").drop("__owner")

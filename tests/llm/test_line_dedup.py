@@ -59,6 +59,8 @@ def test_odd_rows(spark, odd_docs, no_docs):
     by = {r.doc_id: r for r in got.where(F.col("doc_id") != 5).collect()}
     assert by[1].n_removed == 0 and by[2].n_removed == 2 and by[6].text == "" and by[3].text is None and by[4].text == ""
     assert L.dedup_lines(no_docs).count() == 0
+    clash = odd_docs.withColumn("n_lines", F.lit("x")).withColumn("owner", F.lit("y"))
+    assert {r.n_removed for r in L.dedup_lines(clash).where("doc_id = 2").collect()} == {2}
 
 
 def test_one_edit():
