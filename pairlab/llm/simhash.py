@@ -24,7 +24,6 @@ result; extra columns are dropped.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -41,7 +40,6 @@ SEED = 42
 THRESHOLD = 4
 BLOCK = 2048  # members of an anchor compared with as many at a time
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
-WORDS = re.compile(rb"[^\x20\x09-\x0D]+")
 
 
 def fingerprint(text: str, width: int = SHINGLE) -> int:
