@@ -9,7 +9,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from pairlab.operators import annotate as A
 from pairlab.operators import filters as FL
-from pairlab.session import fresh_path
+from pairlab.session import fresh_path, ship_package
 
 ARRIVAL = "event_id long, ts timestamp, row_id long, media_id long, caption string"
 
@@ -58,6 +58,7 @@ def capped(arrivals: DataFrame, k: int = 5) -> DataFrame:
         state.update((seen,))
         yield pd.DataFrame(out, columns=["row_id", "media_id"])
 
+    ship_package(arrivals.sparkSession)
     keyed = arrivals.withColumn("cap_hash", F.xxhash64("caption"))
     return keyed.groupBy("cap_hash", "caption").applyInPandasWithState(keep, "row_id long, media_id long", "images array<long>", "append", GroupStateTimeout.NoTimeout)
 
