@@ -2,7 +2,7 @@
 
 A line (lower-cased words, white space squeezed) goes when an earlier one, in the order of
 (doc_id, line number), is equal to it or within one word edit: a word replaced, added or left out.
-Shorter lines than MIN_WORDS words stay: one edit there leaves under 0.8 of the words.
+Lines under MIN_WORDS words go only when they are equal: one edit there leaves under 0.8 of the words.
 
 Equal lines are one class, known by 128 bits. Near classes meet in two steps. First a sieve that loses none:
 two lines within one edit share the first or the last half of their words, so classes without a common half go no
@@ -59,10 +59,11 @@ def _halves(words: list[str]) -> list[int]:
 
 
 def _lines(docs: DataFrame) -> DataFrame:
-    """One row for each line that can go: owner, line_no, h, g (its 128 bits) and its four half keys."""
+    """One row for each line that isn't blank: owner, line_no, h, g (its 128 bits) and its four half keys, null under MIN_WORDS words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin("line_dedup")
+        no_halves = [0] * 4
         for b in batches:
             for lo in range(0, b.num_rows, 500):
                 part = b.slice(lo, 500)
@@ -70,16 +71,18 @@ def _lines(docs: DataFrame) -> DataFrame:
                 for owner, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                     for no, line in enumerate(text.split("\n")):
                         words = words_of(line)
-                        if len(words) >= MIN_WORDS:
+                        if words:
                             whole = xxhash.xxh3_128_digest(" ".join(words))
                             cols[0].append(owner)
                             cols[1].append(no)
                             cols[2].append(whole)
-                            cols[3].append(_halves(words))
+                            long = len(words) >= MIN_WORDS
+                            cols[3].append(_halves(words) if long else no_halves)
+                            cols[4].append(not long)
                 h = np.frombuffer(b"".join(cols[2]), dtype=">i8").astype(np.int64).reshape(-1, 2)
-                k = np.array(cols[3], dtype=np.int64).reshape(-1, 4)
+                k, short = np.array(cols[3], dtype=np.int64).reshape(-1, 4), np.array(cols[4], dtype=bool)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(h[:, 0]), pa.array(h[:, 1]), *[pa.array(k[:, i]) for i in range(4)]],
+                    [pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(h[:, 0]), pa.array(h[:, 1]), *[pa.array(k[:, i], mask=short) for i in range(4)]],
                     names=["owner", "line_no", "h", "g", "k0", "k1", "k2", "k3"],
                 )
 
@@ -162,7 +165,7 @@ def _neighbourhood(worded: DataFrame) -> DataFrame:
 
 def near_classes(docs: DataFrame, classes: DataFrame) -> DataFrame:
     """owner, line_no (the earliest place) of the classes with an earlier class within one word edit."""
-    candidates = _candidates(classes)
+    candidates = _candidates(classes.where("k0 IS NOT NULL"))
     worded = _with_words(docs, candidates)
     discard(candidates)
     keys = durable(_neighbourhood(worded), "neighbourhoods")

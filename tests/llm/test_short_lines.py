@@ -1,0 +1,44 @@
+import random
+
+from pyspark.sql import functions as F
+
+from pairlab.llm import line_dedup as L
+from pairlab.llm import queries
+
+
+def brute(docs):
+    """Equal lines of any length, and lines of MIN_WORDS words or more within one word edit of an earlier one."""
+    lines, gone = [], {}
+    for i, t in sorted((d for d in docs if d[0] is not None and d[1] is not None), key=lambda d: d[0]):
+        for no, line in enumerate(t.split("\n")):
+            words = L.words_of(line)
+            if words:
+                near = [w for w in lines if len(w) >= L.MIN_WORDS] if len(words) >= L.MIN_WORDS else []
+                if words in lines or any(L.within_one_edit(w, words) for w in near):
+                    gone.setdefault(i, set()).add(no)
+                lines.append(words)
+    return gone
+
+
+def test_equal_lines_of_every_length_go(spark):
+    script = "語" * 300
+    docs = [(1, f"All rights reserved.\n\nles.\n{script}\none two three four"), (2, f"all  RIGHTS reserved.\n \nles.\nles,\n{script}\none two three five"), (3, "all rights reserved\nLes.")]
+    got = {r.doc_id: r for r in L.dedup_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got[1].n_removed == 0 and got[1].text == docs[0][1]
+    assert got[2].n_removed == 3 and got[2].text == " \nles,\none two three five"
+    assert got[3].n_removed == 1 and got[3].text == "all rights reserved"
+
+
+def test_random_lines_against_brute_force(spark):
+    rnd = random.Random(9)
+    docs = [(i, "\n".join(" ".join(rnd.choice("abcdefgh") for _ in range(rnd.randint(0, 7))) for _ in range(4))) for i in range(120)]
+    got = {r.owner: set(r.gone) for r in L.removals(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == brute(docs)
+    assert any(len(L.words_of(dict(docs)[i].split("\n")[no])) < L.MIN_WORDS for i, lines in got.items() for no in lines)
+
+
+def test_query_removes_short_repeats(spark, tiny, rows):
+    docs = [(r["doc_id"], r["text"]) for r in rows("documents")]
+    want = brute(docs)
+    got = {r.doc_id: r.n_removed for r in queries.QUERIES["op2_line_dedup"](spark, tiny).where(F.col("n_removed") > 0).collect()}
+    assert got == {i: len(lines) for i, lines in want.items()}
