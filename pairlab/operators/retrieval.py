@@ -165,29 +165,39 @@ def _planes(dims: int, tables: int, bits: int, seed: int) -> np.ndarray:
     return np.random.default_rng(seed).standard_normal((tables, bits, dims))
 
 
-def lsh_topk(queries: DataFrame, gallery: DataFrame, k: int = 10, tables: int = 12, bits: int = 6, seed: int = 1) -> DataFrame:
-    """Sign hashes of random hyperplanes: candidates share a bucket of some table and are scored exactly."""
+def _probed(m: np.ndarray, bits: int, probes: int) -> np.ndarray:
+    """Codes of the ``probes`` buckets that a row's margins (rows, tables, bits) come nearest to, its own first."""
+    flipped = ((np.arange(1 << bits)[:, None] >> np.arange(bits)) & 1).astype(np.float64)
+    own = ((m > 0) * (1 << np.arange(bits))).sum(axis=2)
+    order = np.argsort(m * m @ flipped.T, axis=2, kind="stable")[:, :, :probes]
+    return own[:, :, None] ^ order
+
+
+def lsh_topk(queries: DataFrame, gallery: DataFrame, k: int = 10, tables: int = 12, bits: int = 6, seed: int = 1, probes: int = 6) -> DataFrame:
+    """Sign hashes of random hyperplanes: a query looks into the ``probes`` likeliest buckets of each table, and what lies
+    there is scored exactly. Candidates meet as ids; vectors join once a pair."""
     ship_package(gallery.sparkSession)
 
-    def keyed(df: DataFrame, id_col: str) -> DataFrame:
+    def keyed(df: DataFrame, id_col: str, probes: int) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
                 if not b.num_rows:
                     continue
                 m = _matrix(b.column(1))
-                codes = np.einsum("tbd,nd->ntb", _planes(m.shape[1], tables, bits, seed), m) > 0
-                keys = (codes * (1 << np.arange(bits))).sum(axis=2) + (np.arange(tables) << bits)
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(keys.tolist(), pa.list_(pa.int64()))], names=[id_col, "vec", "keys"])
+                codes = _probed(np.einsum("tbd,nd->ntb", _planes(m.shape[1], tables, bits, seed), m), bits, probes)
+                keys = (codes + (np.arange(tables) << bits)[:, None]).reshape(len(m), -1)
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys.tolist(), pa.list_(pa.int64()))], names=[id_col, "keys"])
 
-        rows = df.select(id_col, F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, f"{id_col} long, vec array<double>, keys array<long>")
-        return rows.withColumn("key", F.explode("keys")).drop("keys")
+        rows = df.select(id_col, F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, f"{id_col} long, keys array<long>")
+        return rows.select(id_col, F.explode("keys").alias("key"))
 
-    q, g = keyed(queries, "query_id").withColumnRenamed("vec", "q"), keyed(gallery, "image_id").withColumnRenamed("vec", "g")
-    found = q.join(g, "key").dropDuplicates(["query_id", "image_id"]).select("query_id", "image_id", dot("q", "g").alias("score"))
+    met = keyed(queries, "query_id", probes).join(keyed(gallery, "image_id", 1), "key").select("query_id", "image_id").distinct()
+    q, g = (df.select(i, F.col("vec").cast("array<double>").alias(v)) for df, i, v in ((queries, "query_id", "q"), (gallery, "image_id", "g")))
+    found = met.join(q, "query_id").join(g, "image_id").select("query_id", "image_id", dot("q", "g").alias("score"))
     return _first_k(found, k)
 
 
-def ivf_topk(queries: DataFrame, gallery: DataFrame, k: int = 10, clusters: int = 16, nprobe: int = 4, seed: int = 1) -> DataFrame:
+def ivf_topk(queries: DataFrame, gallery: DataFrame, k: int = 10, clusters: int = 16, nprobe: int = 12, seed: int = 1) -> DataFrame:
     """Coarse clusters by k-means; a query probes its nearest ``nprobe`` ones."""
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
