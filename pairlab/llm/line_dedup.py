@@ -1,17 +1,23 @@
 """Line-level deduplication by a deletion-neighbourhood join.
 
 A line (lower-cased words, white space squeezed) goes when an earlier one, in the order of
-(doc_id, line number), is equal to it or within one word edit: a word replaced, added or left out.
+(doc_id, text digest, line number), is equal to it or within one word edit: a word replaced, added or left out.
 Lines under MIN_WORDS words go only when they are equal: one edit there leaves under 0.8 of the words.
+"Earlier" means any earlier line of the input, gone or not: of a chain A, B within one edit of A, C within one of B, only A stays.
 
-Equal lines are one class, known by 128 bits. Near classes meet in two steps. First a sieve that loses none:
+A document is a doc_id and a text: rows that repeat both are one document, rows of one doc_id with other texts are documents
+of their own. Equal lines are one class, known by 128 bits. Near classes meet in two steps. First a sieve that loses none:
 two lines within one edit share the first or the last half of their words, so classes without a common half go no
-further. The others emit their deletion neighbourhood as hashed keys - the line itself and the line without each word -
-and join on equal keys: two lines without their i-th word are equal under a replacement, one line is another without a word under an
-addition. Per key only the earliest partner is taken, never all pairs; each such pair is then verified on the words.
+further. The others are numbered in the order of their places and emit their deletion neighbourhood as hashed keys - the line
+itself and the line without each word - and join on equal keys: two lines without their i-th word are equal under a replacement,
+one line is another without a word under an addition. Per key only the earliest partner is taken, never all pairs; each
+such pair is then verified on the words.
 
-Defined cases: null texts stay null; texts without line breaks are one line; blank lines stay; repeated rows of one doc_id
-are one document; null doc_ids come before all others and keep their lines; columns beside id and text are kept as they are.
+Lines, classes and cuts are DataFrame operations; only neighbourhoods and the verification run in Python, a bounded number of
+words at a time.
+
+Defined cases: null texts stay null; texts without line breaks are one line; blank lines stay; rows with null doc_id keep their
+lines and take none from others; columns beside id and text are kept as they are.
 """
 
 from __future__ import annotations
@@ -20,17 +26,20 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import IntegerType, StructField, StructType
 
-from pairlab.llm.common import begin, discard, durable
+from pairlab.llm.common import begin, discard, durable, partitions, trim
 from pairlab.session import ship_package
 
 MIN_WORDS = 5
-FLAG_BITS = 22
+WORDS_AT_ONCE = 1 << 15
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
+#: What str.split() takes for white space, as a Java character class.
+BLANKS = "".join(f"\\x{{{i:x}}}" for i in range(0x3001) if chr(i).isspace())
+PLACE = ["owner", "digest", "line_no"]
 
 
 def words_of(line: str) -> list[str]:
@@ -48,159 +57,134 @@ def within_one_edit(a: list[str], b: list[str]) -> bool:
     return a[i + 1 :] == b[i + 1 :] if len(a) == len(b) else a[i:] == b[i + 1 :]
 
 
-def _halves(words: list[str]) -> list[int]:
+def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """owner, digest (which tells texts of one doc_id apart), text of the rows that have both."""
+    text = F.col(text_col).cast("string")
+    rows = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull())
+    return rows.select(F.col(id_col).cast("long").alias("owner"), F.xxhash64(text).alias("digest"), text.alias("text"))
+
+
+def _lines(texts: DataFrame) -> DataFrame:
+    """Place and form of each line that isn't blank."""
+    parts = texts.select("owner", "digest", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
+    parts = parts.where(F.col("line").rlike(f"[^{BLANKS}]"))
+    return parts.select(*PLACE, F.trim(F.regexp_replace(F.lower("line"), f"[{BLANKS}]+", " ")).alias("form"))
+
+
+def _halves(words: Column) -> Column:
     """Keys of the halves that a line shares with any within one edit: the longer of the two has n or n + 1 words."""
-    out, n = [], len(words)
+    n, out = F.size(words), []
     for longer in (n, n + 1):
-        h = longer // 2  # at least half of longer - 1
-        for side, part in (("first", words[:h]), ("last", words[n - h :])):
-            out.append(xxhash.xxh3_64_intdigest(f"{longer} {side} {' '.join(part)}") - 2**63)
-    return out
-
+        h = F.floor(longer / 2).cast("int")  # at least half of longer - 1
+        out.append(F.xxhash64(F.lit(0), longer, F.slice(words, F.lit(1), h)))
+        out.append(F.xxhash64(F.lit(1), longer, F.slice(words, n - h + 1, h)))
+    return F.when(n >= MIN_WORDS, F.array_distinct(F.array(*out)))
 
-def _lines(docs: DataFrame) -> DataFrame:
-    """One row for each line that isn't blank: owner, line_no, h, g (its 128 bits) and its four half keys, null under MIN_WORDS words."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        begin("line_dedup")
-        no_halves = [0] * 4
-        for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
-                cols: tuple[list, ...] = ([], [], [], [], [])
-                for owner, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    for no, line in enumerate(text.split("\n")):
-                        words = words_of(line)
-                        if words:
-                            whole = xxhash.xxh3_128_digest(" ".join(words))
-                            cols[0].append(owner)
-                            cols[1].append(no)
-                            cols[2].append(whole)
-                            long = len(words) >= MIN_WORDS
-                            cols[3].append(_halves(words) if long else no_halves)
-                            cols[4].append(not long)
-                h = np.frombuffer(b"".join(cols[2]), dtype=">i8").astype(np.int64).reshape(-1, 2)
-                k, short = np.array(cols[3], dtype=np.int64).reshape(-1, 4), np.array(cols[4], dtype=bool)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(h[:, 0]), pa.array(h[:, 1]), *[pa.array(k[:, i], mask=short) for i in range(4)]],
-                    names=["owner", "line_no", "h", "g", "k0", "k1", "k2", "k3"],
-                )
-
-    return docs.mapInArrow(run, "owner long, line_no int, h long, g long, k0 long, k1 long, k2 long, k3 long")
-
-
-def _candidates(classes: DataFrame) -> DataFrame:
-    """Classes that share a half with another class."""
-    halves = classes.select("h", "g", F.explode(F.array_distinct(F.array("k0", "k1", "k2", "k3"))).alias("k"))
-    halves = durable(halves, "halves")
+def _sieved(classes: DataFrame) -> DataFrame:
+    """rank and place of the classes that share a half with another one; ranks are in the order of places."""
+    halves = durable(classes.select(*PLACE, F.explode("halves").alias("k")), "halves")
     shared = durable(halves.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k"), "shared")
-    found = halves.hint("merge").join(shared, "k", "left_semi").select("h", "g").distinct()
-    found = durable(found, "found")
-    candidates = durable(classes.join(found, ["h", "g"], "left_semi").select("h", "g", "owner", "line_no"), "candidates")
+    found = durable(halves.hint("merge").join(shared, "k", "left_semi").select(*PLACE).distinct(), "found")
+    ordered = found.repartitionByRange(partitions(found.sparkSession), *PLACE).sortWithinPartitions(*PLACE)
+    ranked = durable(ordered.withColumn("rank", F.monotonically_increasing_id()), "ranked")
     discard(halves, shared, found)
-    return candidates
+    return ranked
+
+
+def _by_words(b: pa.RecordBatch, column: int) -> Iterator[pa.RecordBatch]:
+    """Slices of about WORDS_AT_ONCE words, one line at least."""
+    ends = np.cumsum(pc.binary_length(b.column(column)).to_numpy(zero_copy_only=False) // 6 + 1)
+    lo = 0
+    while lo < b.num_rows:
+        before = ends[lo - 1] if lo else 0
+        hi = max(lo + 1, int(np.searchsorted(ends, before + WORDS_AT_ONCE, "right")))
+        yield b.slice(lo, hi - lo)
+        lo = hi
+
+
+def _variant_keys(forms: list[str], known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Key, role (0 replaced at its place, 1 the whole line, 2 one word left out) and line of every member of the neighbourhoods."""
+    keys, roles, row_of = [], [], []
+    for r, form in enumerate(forms):
+        words = form.split(" ")
+        if len(known) > 100_000:
+            known.clear()
+        w = np.array([known.get(x) or known.setdefault(x, xxhash.xxh3_64_intdigest(x)) for x in words], dtype=np.uint64)
+        n = len(w)
+        with np.errstate(over="ignore"):
+            power = np.cumprod(np.concatenate([[np.uint64(1)], np.full(n, MULTIPLIER)]).astype(np.uint64))
+            up = np.concatenate([[np.uint64(0)], np.cumsum(w * power[:n])])
+            down = np.cumsum((w[1:] * power[: n - 1])[::-1])[::-1] if n > 1 else np.zeros(0, np.uint64)
+            without = up[:n] + np.concatenate([down, [np.uint64(0)]])
+            place = (without ^ (np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))) * MULTIPLIER
+        keys.append(np.concatenate([place, without, up[n:]]))
+        roles.append(np.repeat(np.array([0, 2, 1], np.int8), [n, n, 1]))
+        row_of.append(np.full(2 * n + 1, r, np.int32))
+    return np.concatenate(keys), np.concatenate(roles), np.concatenate(row_of)
 
 
-def _with_words(docs: DataFrame, candidates: DataFrame) -> DataFrame:
-    """Candidates with the words of their earliest line, which a bitmap of 2**FLAG_BITS hash prefixes (of one size
-    whatever the corpus) picks out of the texts where they lie; the join then is exact."""
-    slot = F.shiftrightunsigned("h", 64 - FLAG_BITS)
-    bits = candidates.select(F.shiftright(slot, 6).cast("int").alias("w"), F.expr(f"shiftleft(1L, cast(shiftrightunsigned(h, {64 - FLAG_BITS}) & 63 as int))").alias("bit"))
-    table = np.zeros(1 << (FLAG_BITS - 6), dtype=np.int64)
-    for w, bit in bits.groupBy("w").agg(F.bit_or("bit")).collect():  # at most 2**(FLAG_BITS - 6) rows
-        table[w] = bit
-    packed = table.tobytes()
+def _neighbourhood(worded: DataFrame) -> DataFrame:
+    """Deletion neighbourhoods: key, role, rank."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flags = np.unpackbits(np.frombuffer(packed, np.uint8), bitorder="little").tobytes()
-        shift = 128 - FLAG_BITS
+        begin("line_dedup")
+        known: dict[str, int] = {}
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
-                cols: tuple[list, ...] = ([], [], [])
-                for owner, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    for no, line in enumerate(text.split("\n")):
-                        words = words_of(line)
-                        if len(words) >= MIN_WORDS and flags[xxhash.xxh3_128_intdigest(form := " ".join(words)) >> shift]:
-                            cols[0].append(owner)
-                            cols[1].append(no)
-                            cols[2].append(form)
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.string()))], names=["owner", "line_no", "words"])
-
-    flagged = docs.mapInArrow(run, "owner long, line_no int, words string").dropDuplicates(["owner", "line_no"])
-    return durable(candidates.join(flagged, ["owner", "line_no"]), "worded")
+            for part in _by_words(b, 1):
+                keys, roles, at = _variant_keys(part.column(1).to_pylist(), known)
+                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(roles), pa.array(part.column(0).to_numpy()[at])], names=["key", "role", "rank"])
+        known.clear()
+        trim()
 
+    return worded.select("rank", "form").mapInArrow(run, "key long, role byte, rank long")
 
-def _neighbourhood(worded: DataFrame) -> DataFrame:
-    """Deletion neighbourhoods: key, role (0 replaced at its place, 1 the whole line, 2 one word left out), owner, line_no."""
+
+def _verified(pairs: DataFrame) -> DataFrame:
+    """Ranks of the pairs (rank, form, earlier) that really are within one edit."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict[str, int] = {}
+        begin("line_dedup")
         for b in batches:
-            for lo in range(0, b.num_rows, 2000):
-                part = b.slice(lo, 2000)
-                keys, roles, row_of = [], [], []
-                for r, form in enumerate(part.column(2).to_pylist()):
-                    words = form.split(" ")
-                    if len(known) > 200_000:
-                        known.clear()
-                    w = np.array([known.get(x) or known.setdefault(x, xxhash.xxh3_64_intdigest(x)) for x in words], dtype=np.uint64)
-                    n = len(w)
-                    with np.errstate(over="ignore"):
-                        power = np.cumprod(np.concatenate([[np.uint64(1)], np.full(n, MULTIPLIER)]).astype(np.uint64))
-                        up = np.concatenate([[np.uint64(0)], np.cumsum(w * power[:n])])
-                        down = np.cumsum((w[1:] * power[: n - 1])[::-1])[::-1] if n > 1 else np.zeros(0, np.uint64)
-                        without = up[:n] + np.concatenate([down, [np.uint64(0)]])
-                        place = (without ^ (np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0xD6E8FEB86659FD93))) * MULTIPLIER
-                    keys.append(np.concatenate([place, without, up[n:]]))
-                    roles.append(np.repeat(np.array([0, 2, 1], np.int32), [n, n, 1]))
-                    row_of.append(np.full(2 * n + 1, r))
-                if keys:
-                    at = np.concatenate(row_of)
-                    cols = [part.column(c).to_numpy()[at] for c in (0, 1)]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(roles)), *map(pa.array, cols)], names=["key", "role", "owner", "line_no"])
-
-    return worded.select("owner", "line_no", "words").mapInArrow(run, "key long, role int, owner long, line_no int")
-
-
-def near_classes(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """owner, line_no (the earliest place) of the classes with an earlier class within one word edit."""
-    candidates = _candidates(classes.where("k0 IS NOT NULL"))
-    worded = _with_words(docs, candidates)
-    discard(candidates)
+            ok = [within_one_edit(x.as_py().split(" "), y.as_py().split(" ")) for x, y in zip(b.column(1), b.column(2))]
+            yield b.select([0]).filter(pa.array(ok, pa.bool_()))
+        trim()
+
+    return pairs.select("rank", "form", "earlier").mapInArrow(run, "rank long").distinct()
+
+
+def near_classes(texts: DataFrame, classes: DataFrame) -> DataFrame:
+    """The earliest places of the classes with an earlier class within one word edit."""
+    ranked = _sieved(classes.where("halves IS NOT NULL"))
+    # the texts are cut once more rather than carried through the classes; places are spread evenly whatever repeats
+    worded = durable(_lines(texts).hint("merge").join(ranked, PLACE).dropDuplicates(["rank"]).select("rank", "form"), "worded")
     keys = durable(_neighbourhood(worded), "neighbourhoods")
-    order = F.struct("owner", "line_no")
-    least = keys.groupBy("key").agg(*[F.min(F.when(F.col("role") == r, order)).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n"))
+    least = keys.groupBy("key").agg(*[F.min(F.when(F.col("role") == r, F.col("rank"))).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n"))
     least = durable(least.where("n > 1").drop("n"), "least")
     partner = F.when(F.col("role") == 0, F.col("m0")).when(F.col("role") == 1, F.col("m2")).otherwise(F.col("m1"))
-    pairs = keys.hint("merge").join(least, "key").withColumn("p", partner).where("p IS NOT NULL AND (p.owner < owner OR (p.owner = owner AND p.line_no < line_no))")
-    pairs = durable(pairs.select("owner", "line_no", F.col("p.owner").alias("p_owner"), F.col("p.line_no").alias("p_line")).distinct(), "pairs")
+    pairs = durable(keys.hint("merge").join(least, "key").select("rank", partner.alias("partner")).where("partner < rank").distinct(), "pairs")
     discard(keys, least)
-    with_own = durable(pairs.join(worded.select("owner", "line_no", "words"), ["owner", "line_no"]), "texts")
-    texts = with_own.join(worded.select(F.col("owner").alias("p_owner"), F.col("line_no").alias("p_line"), F.col("words").alias("earlier")), ["p_owner", "p_line"])
-
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            ok = [within_one_edit(x.split(" "), y.split(" ")) for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist())]
-            yield b.select([0, 1]).filter(pa.array(ok, pa.bool_()))
-
-    near = durable(texts.select("owner", "line_no", "words", "earlier").mapInArrow(verify, "owner long, line_no int").distinct(), "near")
-    discard(worded, pairs, with_own)
+    with_own = durable(pairs.join(worded, "rank"), "with_own")
+    near = _verified(with_own.join(worded.select(F.col("rank").alias("partner"), F.col("form").alias("earlier")), "partner"))
+    near = durable(ranked.join(near, "rank", "left_semi").select(*PLACE), "near")
+    discard(ranked, worded, pairs, with_own)
     return near
 
 
 def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """owner, gone: the line numbers that go, for each document that loses lines."""
-    texts = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("owner"), F.col(text_col).cast("string").alias("text"))
-    lines = durable(_lines(texts), "lines")
-    first = F.min(F.struct("owner", "line_no"))
-    classes = lines.groupBy("h", "g").agg(first.alias("f"), F.count(F.lit(1)).alias("n"), *[F.first(f"k{i}").alias(f"k{i}") for i in range(4)])
-    classes = durable(classes.select("h", "g", "f.owner", "f.line_no", "n", "k0", "k1", "k2", "k3"), "classes")
+    """owner, digest, gone: the line numbers that go, for each document that loses lines."""
+    ship_package(docs.sparkSession)
+    texts = _texts(docs, id_col, text_col)
+    lines = durable(_lines(texts).select(*PLACE, F.xxhash64("form").alias("h"), F.xxhash64(F.lit(1), "form").alias("g"), _halves(F.split("form", " ")).alias("halves")), "lines")
+    classes = lines.groupBy("h", "g").agg(F.min(F.struct(*PLACE)).alias("f"), F.count(F.lit(1)).alias("n"), F.first("halves").alias("halves"))
+    classes = durable(classes.select("h", "g", "f.*", "n", "halves"), "classes")
     near = near_classes(texts, classes)
-    doomed = classes.join(near.withColumn("near", F.lit(True)), ["owner", "line_no"], "left").where("n > 1 OR near")
-    doomed = durable(doomed.select("h", "g", F.when(F.col("near"), None).otherwise(F.col("owner")).alias("keep_owner"), F.when(F.col("near"), None).otherwise(F.col("line_no")).alias("keep_line")), "doomed")
-    gone = lines.select("owner", "line_no", "h", "g").hint("merge").join(doomed, ["h", "g"]).where("NOT coalesce(owner = keep_owner AND line_no = keep_line, false)")
-    gone = durable(gone.groupBy("owner").agg(F.collect_set("line_no").alias("gone")), "gone")
+    doomed = classes.join(near.withColumn("near", F.lit(True)), PLACE, "left").where("n > 1 OR near")
+    kept = [F.when(F.col("near"), None).otherwise(F.col(c)).alias(f"kept_{c}") for c in PLACE]
+    doomed = durable(doomed.select("h", "g", *kept), "doomed")
+    stays = " AND ".join(f"{c} = kept_{c}" for c in PLACE)
+    gone = lines.select(*PLACE, "h", "g").hint("merge").join(doomed, ["h", "g"]).where(f"NOT coalesce({stays}, false)")
+    gone = durable(gone.groupBy("owner", "digest").agg(F.collect_set("line_no").alias("gone")), "gone")
     discard(lines, classes, near, doomed)
     return gone
 
@@ -208,28 +192,18 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with the texts left, and n_lines, n_removed (which replace columns of these names). Texts move once,
     to the decisions on them."""
-    ship_package(docs.sparkSession)
     docs = docs.drop("n_lines", "n_removed")
-    gone = removals(docs, id_col, text_col).withColumnsRenamed({"owner": "__owner", "gone": "__gone"})
+    gone = removals(docs, id_col, text_col).withColumnsRenamed({"owner": "__owner", "digest": "__digest", "gone": "__gone"})
+    text = F.col(text_col).cast("string")
     # what decides grows with the texts: sorted and merged at every size
-    joined = docs.hint("merge").join(gone, F.col(id_col).cast("long") == F.col("__owner"), "left").drop("__owner")
-    columns = docs.columns
-    at = columns.index(text_col)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            texts, n, cut = [], [], []
-            for text, drop in zip(b.column(at), b.column(len(columns))):
-                text, drop = text.as_py(), drop.as_py()
-                lines = [] if text is None else text.split("\n")
-                n.append(len(lines))
-                cut.append(len(drop or ()))
-                if drop:
-                    drop = set(drop)
-                    text = "\n".join(x for i, x in enumerate(lines) if i not in drop)
-                texts.append(text)
-            cols = [pa.array(texts, pa.string()) if i == at else b.column(i) for i in range(len(columns))]
-            yield pa.RecordBatch.from_arrays([*cols, pa.array(n, pa.int32()), pa.array(cut, pa.int32())], names=[*columns, "n_lines", "n_removed"])
-
-    schema = StructType([*docs.schema, StructField("n_lines", IntegerType()), StructField("n_removed", IntegerType())])
-    return joined.select(*columns, "__gone").mapInArrow(run, schema)
+    joined = docs.hint("merge").join(gone, (F.col(id_col).cast("long") == F.col("__owner")) & (F.xxhash64(text) == F.col("__digest")), "left")
+    lines = F.split(text, "\n")
+    left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("__gone"))
+    # the split text is bound once: the inner function only looks lines up
+    cut = F.transform(F.array(lines), lambda own: F.array_join(F.transform(left, lambda i: own[i]), "\n"))[0]
+    out = {
+        "n_lines": F.when(text.isNull(), 0).otherwise(F.size(lines)),
+        "n_removed": F.when(F.col("__gone").isNull(), 0).otherwise(F.size("__gone")),
+        text_col: F.when(F.col("__gone").isNull(), text).otherwise(cut),
+    }
+    return joined.select(*[out[text_col].alias(text_col) if c == text_col else F.col(f"`{c}`") for c in docs.columns], out["n_lines"].alias("n_lines"), out["n_removed"].alias("n_removed"))
