@@ -29,8 +29,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from pairlab.llm.common import begin, discard, durable, id_text, partitions
 from pairlab.session import ship_package
@@ -198,36 +199,72 @@ def links(nodes: DataFrame) -> DataFrame:
 def components(links: DataFrame) -> DataFrame:
     """node, root for the nodes of ``links`` (a, b) that aren't their component's smallest: root is that one."""
     edges = durable(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    seen = None
+    before, n = edges, -1
     while True:
         # large star: a node's larger neighbours move to the smallest of it and its neighbours
         both = edges.select("u", "v").unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "least")
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         large = durable(large.distinct(), "large")
-        discard(edges, least)
+        discard(least)
         # small star: a node and its smaller neighbours move to the smallest of them
         least = durable(large.groupBy("u").agg(F.min("v").alias("m")), "least")
         moved = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
-        edges = durable(moved.unionAll(least.select("u", F.col("m").alias("v"))).distinct(), "small")
+        before, edges = edges, durable(moved.unionAll(least.select("u", F.col("m").alias("v"))).distinct(), "small")
         discard(large, least)
-        now = tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v") % 1_000_003)).first())
-        if now == seen:
+        # the same edges as before: as many, and none that wasn't there
+        was, n = n, edges.count()
+        still = n == was and edges.join(before, ["u", "v"], "left_anti").isEmpty()
+        discard(before)
+        if still:
             return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-        seen = now
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, fingerprint, component_id for every row."""
+def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, fp, root (the group's smallest fingerprint), component_id for every row."""
     own = durable(fingerprints(docs, id_col, text_col), "fingerprints")
     nodes = durable(own.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "nodes")
     linked = links(nodes.select("fp"))
     roots = durable(components(linked), "roots")
     discard(linked)
-    groups = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
-    groups = durable(groups, "groups")
+    rooted = nodes.join(roots, nodes.fp == roots.node, "left").select("fp", "first_id", F.coalesce("root", "fp").alias("root"))
+    rooted = durable(rooted, "rooted")
     discard(nodes, roots)
-    least = durable(groups.groupBy("root").agg(F.min("first_id").alias("component_id")), "least_ids")
-    ids = durable(groups.join(least, "root").select("fp", "component_id"), "component_ids")
-    discard(groups, least)
-    return own.join(ids, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    least = durable(rooted.groupBy("root").agg(F.min("first_id").alias("component_id")), "least_ids")
+    ids = durable(rooted.join(least, "root").select("fp", "root", "component_id"), "component_ids")
+    discard(rooted, least)
+    return own.join(ids, "fp").select("doc_id", "fp", "root", "component_id")
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, fingerprint, component_id for every row."""
+    return groups(docs, id_col, text_col).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of every group, all its columns: that of the smallest doc_id, of the smallest fingerprint and text where rows
+    repeat an id; a null id only where the group has no other."""
+    rows = durable(groups(docs, id_col, text_col).select("doc_id", "fp", "root"), "grouped")
+    first = rows.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "fp")).alias("f"))
+    first = durable(first.select(F.col("f.doc_id").alias("__id"), F.col("f.fp").alias("__first")), "first")
+    repeated = durable(rows.groupBy("doc_id").count().where("count > 1 OR doc_id IS NULL").select(F.col("doc_id").alias("__again")), "repeated")
+    discard(rows)
+    own = F.col(id_col).cast("long")
+    once = first.join(repeated, F.col("__id").eqNullSafe(F.col("__again")), "left_anti")
+    stay = docs.join(once, own.eqNullSafe(F.col("__id")), "left_semi")
+    if repeated.isEmpty():
+        return stay
+    # ids that repeat: which of their rows stays is told by the fingerprint, worked out for these rows again
+    again = docs.join(repeated, own.eqNullSafe(F.col("__again")), "left_semi")
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("simhash")
+        for b in batches:
+            found = np.fromiter((fingerprint(t.as_py() or "") for t in b.column(at)), dtype=np.uint64, count=b.num_rows)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(found.view(np.int64))], names=[*b.schema.names, "__fp"])
+
+    printed = again.mapInArrow(run, StructType([*docs.schema, StructField("__fp", LongType())]))
+    chosen = printed.join(first, own.eqNullSafe(F.col("__id")) & (F.col("__fp") == F.col("__first")), "left_semi")
+    order = Window.partitionBy(own, "__fp").orderBy(F.col(text_col))
+    return stay.unionByName(chosen.withColumn("__n", F.row_number().over(order)).where("__n = 1").drop("__n", "__fp"))

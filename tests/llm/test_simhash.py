@@ -87,3 +87,15 @@ def test_hot_anchors_are_dealt_and_chains_close(spark, monkeypatch):
                 want = [want[j] if w == old else w for w in want]
     assert len(set(group.values())) == len(set(want))
     assert all((group[signed[i]] == group[signed[j]]) == (want[i] == want[j]) for i in range(0, len(signed), 7) for j in range(len(signed)))
+
+
+def test_one_of_each_group_stays(spark, odd_docs, no_docs):
+    long = " ".join(f"word{i}" for i in range(400))
+    data = [(4, long, "a"), (2, long, "b"), (2, long, "b"), (2, "other text of the same id altogether", "c"), (None, long, "d"), (None, "nobody has this one but rows without an id", "e"), (None, "nobody has this one but rows without an id", "f"), (9, "other  TEXT of the same id altogether", "g"), (5, None, "h"), (6, "", "i")]
+    docs = spark.createDataFrame(data, "doc_id long, text string, fp string")
+    got = simhash.one_of_each(docs)
+    assert got.columns == docs.columns
+    assert sorted((str(r.doc_id), r.text) for r in got.collect()) == [("2", data[3][1]), ("2", long), ("5", None), ("None", data[5][1])]
+    assert simhash.one_of_each(no_docs).count() == 0
+    kept = [r.doc_id for r in simhash.one_of_each(odd_docs).collect()]
+    assert len(kept) == len(set(kept)) and 5 in kept
