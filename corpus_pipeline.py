@@ -33,11 +33,8 @@ def unique_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest doc_id of every group of near copies."""
-    groups = simhash.near_duplicates(docs)
-    stay = groups.where("doc_id IS NULL OR doc_id = component_id").select("doc_id").distinct()
-    stay = durable(stay, "stay").withColumnRenamed("doc_id", "__stay")
-    return docs.join(stay, F.col("doc_id").eqNullSafe(F.col("__stay")), "left_semi")
+    """The document with the smallest doc_id of every group of near copies, once where rows repeat."""
+    return simhash.one_of_each(docs)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
