@@ -1,13 +1,16 @@
 """URL verdicts by a path-template tree, all in DataFrame operations.
 
-Rules decide the urls they fit. What they decide also labels the other urls: per host, paths
-become templates (digit runs and long hexadecimal segments turn into wildcards, as do rare
-children of a node with many), counts are merged up the tree, a branch whose share of blocked
-urls doesn't differ from its parent's by a two-proportion test joins its siblings that don't
-either, and a template is rejected when its smoothed share of blocked labels reaches a bound.
-
-Defined cases: null urls and urls without ``://`` have empty host and path and no rule, and are
-allowed unless the template of the empty host is rejected; repeated rows are judged alike; an
+Rules decide the urls they fit. What they decide also labels the tree that judges the others. Per host, paths become
+templates: digit runs and long hexadecimal segments turn into wildcards, as do rare children of a node with many. Label counts
+are summed up the tree, level by level to the host and the whole table. At each level, siblings within a host whose share of blocked urls
+doesn't differ from their parent's by a two-proportion test are merged into one branch with their counts together. From the
+top down, a branch's purity is its share of blocked labels smoothed towards its parent's purity, so a branch without labels
+takes that of its nearest labelled ancestor. A template is rejected when its purity reaches a bound.
+
+The tree keeps ``depth`` segments of a path (3 unless told otherwise); urls that differ only past them share one template.
+
+Defined cases: null urls and urls without ``://`` have empty host and path and no rule, and are judged like any others by the
+tree, as the branch of the empty host; with no labels at all everything is allowed; repeated rows are judged alike; an
 empty table gives an empty result; null page ids stay null; columns beside id and url are ignored.
 """
 
@@ -18,7 +21,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import durable
+from pairlab.llm.common import discard, durable
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: The seed rules of the given table: verdict, host, path.
@@ -30,7 +33,7 @@ class TreeParams:
     depth: int = 3  # segments kept; deeper ones share one branch
     fanout: int = 32  # a node with more children turns its rare ones into a wildcard
     support: int = 20  # a child of such a node with fewer urls is rare
-    smoothing: float = 2.0  # weight of the overall share in a template's share
+    smoothing: float = 2.0  # weight of the parent's purity in a branch's
     z: float = 1.96  # branches within this many standard errors of the parent are alike
     reject: float = 0.8  # least smoothed share of blocked labels that rejects a template
 
@@ -82,19 +85,31 @@ def template_tree(labelled: DataFrame, p: TreeParams) -> DataFrame:
             rare = kids.where(F.col("kid_n") < p.support).join(wide, at).select(*at, s, F.lit("*").alias("wild"))
             nodes = nodes.join(rare, [*at, s], "left").withColumn(f"t{i}", F.coalesce("wild", s)).drop("wild")
         path.append(f"t{i}")
-    overall = nodes.agg((F.sum("blocked") / F.greatest(F.sum("known"), F.lit(1))).alias("base"))
-    leaf, parent = ["host", *path], ["host", *path[:-2]]
-    leaves = nodes.groupBy(*leaf).agg(F.sum("blocked").alias("b"), F.sum("known").alias("k"))
-    above = nodes.groupBy(*parent).agg(F.sum("blocked").alias("pb"), F.sum("known").alias("pk"))
-    rate, share = F.try_divide("b", "k"), F.try_divide("pb", "pk")
-    error = F.sqrt(F.try_divide(share * (1 - share), F.col("k")))
-    leaves = leaves.join(above, parent).withColumn("alike", F.coalesce((F.col("k") > 0) & (F.abs(rate - share) <= p.z * error), F.lit(False)))
-    merged = leaves.where("alike").groupBy(*parent).agg(F.sum("b").alias("mb"), F.sum("k").alias("mk"))
-    leaves = leaves.join(merged, parent, "left").crossJoin(F.broadcast(overall))  # one row
-    b, k = (F.when(F.col("alike"), F.col(m)).otherwise(F.col(o)) for m, o in (("mb", "b"), ("mk", "k")))
-    purity = (b + p.smoothing * F.coalesce("base", F.lit(0.0))) / (k + p.smoothing)
-    verdicts = leaves.select(*leaf, F.when((k > 0) & (purity >= p.reject), "block").otherwise("allow").alias("judged"))
-    return nodes.select("host", *levels, *path).join(verdicts, leaf).select("host", *levels, "judged")
+    nodes = durable(nodes, "nodes")
+    written = [nodes]
+    total = nodes.agg(F.sum("blocked").alias("b"), F.sum("known").alias("k"))
+    purity = total.select(F.coalesce(F.try_divide("b", "k"), F.lit(0.0)).alias("purity"))  # one row
+    names = ["host", *path]
+    for i in range(1, len(names) + 1):
+        at, above = names[:i], names[: i - 1]
+        level = nodes.groupBy(*at).agg(F.sum("blocked").cast("double").alias("b"), F.sum("known").cast("double").alias("k"))
+        if not above:  # a host's own counts
+            level = level.crossJoin(F.broadcast(purity.withColumnRenamed("purity", "pp"))).withColumns({"mb": F.col("b"), "mk": F.col("k")})
+        else:
+            level = level.join(purity.select(*above, F.col("b").alias("pb"), F.col("k").alias("pk"), F.col("purity").alias("pp")), above)
+            share = F.try_divide("pb", "pk")
+            error = F.sqrt(F.try_divide(share * (1 - share), F.col("k")))
+            alike = (F.col("k") > 0) & (F.abs(F.try_divide("b", "k") - share) <= p.z * error)
+            level = durable(level.withColumn("alike", F.coalesce(alike, F.lit(False))), "level")
+            written.append(level)
+            merged = level.where("alike").groupBy(*above).agg(F.sum("b").alias("mb"), F.sum("k").alias("mk"))
+            level = level.join(merged, above, "left").withColumns({m: F.when(F.col("alike"), F.col(m)).otherwise(F.col(o)) for m, o in (("mb", "b"), ("mk", "k"))})
+        purity = durable(level.select(*at, "b", "k", ((F.col("mb") + p.smoothing * F.col("pp")) / (F.col("mk") + p.smoothing)).alias("purity")), "purity")
+        written.append(purity)
+    verdicts = purity.select("host", *path, F.when(F.col("purity") >= p.reject, "block").otherwise("allow").alias("judged"))
+    tree = durable(nodes.select("host", *levels, *path).join(verdicts, ["host", *path]).select("host", *levels, "judged"), "tree")
+    discard(*written)
+    return tree
 
 
 def judge(pages: DataFrame, rules=SEED_RULES, params: TreeParams = TreeParams(), id_col: str = "page_id", url_col: str = "url") -> DataFrame:
@@ -105,7 +120,7 @@ def judge(pages: DataFrame, rules=SEED_RULES, params: TreeParams = TreeParams(),
     base = base.withColumns({"rule": rule_case(host, path, rules, lambda r: r[1] + r[2]), "label": rule_case(host, path, rules, lambda r: r[0])})
     levels = {f"s{i}": segment(path, i, params.depth) for i in range(1, params.depth + 2)}
     base = base.withColumns(levels)
-    tree = durable(template_tree(base, params), "tree")
+    tree = template_tree(base, params)
     return (
         base.join(tree, ["host", *levels], "left")
         .select("page_id", "host", "path", "rule", F.coalesce("label", "judged", F.lit("allow")).alias("verdict"))
@@ -132,7 +147,18 @@ def oracle(params: TreeParams = TreeParams(), rules=SEED_RULES) -> str:
         steps.append(f"nodes{i} AS (SELECT a.*, CASE WHEN b.kid_n < {p.support} AND b.fan > {p.fanout} THEN '*' ELSE a.{s} END AS t{i} FROM {at_table} a JOIN kids{i} b ON {on})")
         at_table = f"nodes{i}"
         path.append(f"t{i}")
-    leaf, parent = ", ".join(["host", *path]), ", ".join(["host", *path[:-2]])
+    names = ["host", *path]
+    total = f"SELECT CAST(sum(blocked) AS DOUBLE) AS b, CAST(sum(known) AS DOUBLE) AS k FROM {at_table}"
+    counts = lambda at: f"SELECT {at}, CAST(sum(blocked) AS DOUBLE) AS b, CAST(sum(known) AS DOUBLE) AS k FROM {at_table} GROUP BY {at}"
+    steps.append(f"purity1 AS MATERIALIZED (SELECT host, c.b, c.k, (c.b + {p.smoothing} * coalesce(t.b / nullif(t.k, 0), 0)) / (c.k + {p.smoothing}) AS purity FROM ({counts('host')}) c CROSS JOIN ({total}) t)")
+    for i in range(2, len(names) + 1):
+        at, above = ", ".join(names[:i]), ", ".join(names[: i - 1])
+        near = f"abs(c.b / nullif(c.k, 0) - u.b / nullif(u.k, 0)) <= {p.z} * sqrt(u.b / nullif(u.k, 0) * (1 - u.b / nullif(u.k, 0)) / nullif(c.k, 0))"
+        steps += [
+            f"level{i} AS MATERIALIZED (SELECT c.*, u.purity AS pp, coalesce(c.k > 0 AND {near}, FALSE) AS alike FROM ({counts(at)}) c JOIN purity{i - 1} u USING ({above}))",
+            f"merged{i} AS (SELECT {above}, sum(b) AS mb, sum(k) AS mk FROM level{i} WHERE alike GROUP BY {above})",
+            f"purity{i} AS MATERIALIZED (SELECT {at}, b, k, (CASE WHEN alike THEN mb ELSE b END + {p.smoothing} * pp) / (CASE WHEN alike THEN mk ELSE k END + {p.smoothing}) AS purity FROM level{i} LEFT JOIN merged{i} USING ({above}))",
+        ]
     return f"""
 WITH cut AS (SELECT page_id, CASE WHEN instr(coalesce(url, ''), '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest FROM pages),
 split_url AS (SELECT page_id, translate(regexp_extract(rest, '^([^/?#]*)', 1), '{UPPER}', '{LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM cut),
@@ -140,12 +166,6 @@ base0 AS (SELECT *, {_sql_case(rules, lambda v, h, q: h + q)} AS rule, {_sql_cas
 base AS (SELECT page_id, host, path, rule, label, {seg}, CASE WHEN len(parts) > {p.depth + 1} THEN '**' ELSE '' END AS s{p.depth + 1} FROM base0),
 nodes0 AS (SELECT host, {', '.join(levels)}, count(*) AS n, count(*) FILTER (WHERE label = 'block') AS blocked, count(label) AS known FROM base GROUP BY ALL),
 {', '.join(steps)},
-overall AS (SELECT sum(blocked) / greatest(sum(known), 1) AS base_share FROM nodes0),
-leaves AS (SELECT {leaf}, sum(blocked) AS b, sum(known) AS k FROM {at_table} GROUP BY {leaf}),
-above AS (SELECT {parent}, sum(blocked) AS pb, sum(known) AS pk FROM {at_table} GROUP BY {parent}),
-marked AS (SELECT l.*, coalesce(k > 0 AND abs(b / k - pb / pk) <= {p.z} * sqrt(pb / pk * (1 - pb / pk) / k), FALSE) AS alike FROM leaves l JOIN above USING ({parent})),
-merged AS (SELECT {parent}, sum(b) AS mb, sum(k) AS mk FROM marked WHERE alike GROUP BY {parent}),
-verdicts AS (SELECT {leaf}, CASE WHEN (CASE WHEN alike THEN mk ELSE k END) > 0 AND ((CASE WHEN alike THEN mb ELSE b END) + {p.smoothing} * coalesce(base_share, 0)) / ((CASE WHEN alike THEN mk ELSE k END) + {p.smoothing}) >= {p.reject} THEN 'block' ELSE 'allow' END AS judged FROM marked LEFT JOIN merged USING ({parent}) CROSS JOIN overall),
-tree AS (SELECT host, {', '.join(levels)}, judged FROM {at_table} JOIN verdicts USING ({leaf}))
+tree AS (SELECT host, {', '.join(levels)}, CASE WHEN purity >= {p.reject} THEN 'block' ELSE 'allow' END AS judged FROM {at_table} JOIN purity{len(names)} USING ({', '.join(names)}))
 SELECT page_id, host, path, rule, coalesce(label, judged, 'allow') AS verdict FROM base LEFT JOIN tree USING (host, {', '.join(levels)})
 """
