@@ -1,15 +1,16 @@
 """WARC archives of pages, written and read back as chunked record tables.
 
-Payloads leave and enter archives as chunks of bounded size: a chunk row has the record's identifier, the
-chunk's number, and the digest and length of everything up to it, so no step but Spark's own row
-of the source table holds a whole record. Each task writes gzip-compressed archives (a
-member for each record) under a name of its own and reports them; only reported files are read, so what a lost
-or repeated attempt leaves behind is never seen.
+Payloads leave and enter archives as chunk rows: a record's identifier, the chunk's number and at most CHUNK bytes, with the
+digest and length of everything up to it. The writer takes a record's chunk rows one after the other, the reader gives them
+back the same way, so both hold a chunk of a payload at a time, however long it is; only Spark's own row of the source table
+holds a whole one. Each task writes gzip-compressed archives (a member for each record) under a name of its own and reports
+them; only reported files are read, so what a lost or repeated attempt leaves behind is never seen.
 
-Of the pages with equal payloads (SHA-1 and length) the one with the largest id is the response, the others
+Of the pages with equal payloads (SHA-256, SHA-1 and length) the one with the largest id is the response, the others
 revisit it. Defined cases: a null payload is empty, and empty payloads are equal payloads like any others; repeated
 rows of the responding page_id are responses all; pages with null page_id revisit a non-null one, or are responses if there
 is none; null urls leave the target header out; line breaks in urls are percent-encoded; an empty table gives an empty result.
+Records are told apart by archive and number, so page ids that repeat or are null don't mix.
 """
 
 from __future__ import annotations
@@ -28,6 +29,7 @@ from pairlab.llm.common import begin, durable, fresh_path, partitions
 from pairlab.session import ship_package
 
 CHUNK = 64 << 10
+BATCH = 4 << 20  # bytes of chunk rows that leave a reading task at once
 ROLL = 1 << 30  # bytes after which a task begins another file
 DATE = "2024-01-01T00:00:00Z"
 
@@ -36,10 +38,11 @@ def classify(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", ht
     """page_id, url, html, sha1, n_bytes, record_type, refers_to."""
     html = F.encode(F.coalesce(F.col(html_col).cast("string"), F.lit("")), "utf-8")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), html.alias("html"))
-    rows = rows.withColumns({"sha1": F.sha1("html"), "n_bytes": F.octet_length("html").cast("long")})
-    winners = durable(rows.groupBy("sha1", "n_bytes").agg(F.max("page_id").alias("winner")), "winners")
+    rows = rows.withColumns({"sha1": F.sha1("html"), "sha256": F.sha2("html", 256), "n_bytes": F.octet_length("html").cast("long")})
+    same = ["sha256", "sha1", "n_bytes"]  # SHA-1 alone can be made to collide
+    winners = durable(rows.groupBy(*same).agg(F.max("page_id").alias("winner")), "winners")
     own = F.col("winner").isNull() | F.coalesce(F.col("page_id") == F.col("winner"), F.lit(False))
-    return rows.join(winners, ["sha1", "n_bytes"]).select(
+    return rows.join(winners, same).select(
         "page_id", "url", "html", "sha1", "n_bytes", F.when(own, "response").otherwise("revisit").alias("record_type"), F.when(~own, F.col("winner")).alias("refers_to")
     )
 
@@ -57,51 +60,92 @@ def record_head(page_id, url, sha1_hex: str, n_bytes: int, kind: str, refers_to)
     return ("\r\n".join(lines) + "\r\n\r\n" + http).encode()
 
 
+def chunk_rows(records: DataFrame) -> DataFrame:
+    """The records of ``classify`` as chunk rows, a record's in a row: chunk_no from 0, chunk null for a revisit."""
+    n = F.greatest(F.lit(1), F.ceil(F.col("n_bytes") / CHUNK)).cast("int")
+    parts = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.substring(F.col("html"), i * CHUNK + 1, F.lit(CHUNK)))
+    parts = F.when(F.col("record_type") == "response", parts).otherwise(F.array(F.lit(None).cast("binary")))
+    return records.select("page_id", "url", "sha1", "n_bytes", "record_type", "refers_to", F.posexplode(parts).alias("chunk_no", "chunk"))
+
+
+class Archive:
+    """Gzip members, one for each record, in files of about ROLL bytes."""
+
+    def __init__(self, folder: str):
+        from pyarrow import fs
+
+        self.store, self.root = fs.FileSystem.from_uri(folder)
+        self.scheme = folder[: folder.index("://") + 3] if "://" in folder else ""
+        self.store.create_dir(self.root, recursive=True)
+        self.out, self.done = None, []
+
+    def begin(self, head: bytes) -> None:
+        if self.out is None:
+            self.name, self.records, self.size = f"{self.root}/{uuid.uuid4().hex}.warc.gz", 0, 0
+            self.out = self.store.open_output_stream(self.name, compression=None)
+        self.member = zlib.compressobj(6, zlib.DEFLATED, 31)
+        self.add(head)
+
+    def add(self, data) -> None:
+        self.size += self.out.write(self.member.compress(data))
+
+    def end(self) -> None:
+        self.add(b"\r\n\r\n")
+        self.size += self.out.write(self.member.flush())
+        self.records += 1
+        if self.size >= ROLL:
+            self.close()
+
+    def close(self) -> None:
+        if self.out is not None:
+            self.out.close()
+            self.done.append((self.scheme + self.name, self.records, self.size))
+            self.out = None
+
+
+def write_chunks(rows: Iterator[tuple], archive: Archive) -> None:
+    """Writes chunk rows (page_id, url, sha1, n_bytes, record_type, refers_to, chunk_no, chunk), a chunk of a record at a time."""
+    running, n, due = None, 0, None
+
+    def finish() -> None:
+        if due is not None:
+            if due[0] == "response" and (running.hexdigest(), n) != due[1:]:
+                raise ValueError("a record's chunks and its digest differ")
+            archive.end()
+
+    for page_id, url, sha1, n_bytes, kind, refers_to, no, chunk in rows:
+        if no == 0:
+            finish()
+            running, n, due = hashlib.sha1(), 0, (kind, sha1, n_bytes)
+            archive.begin(record_head(page_id, url, sha1, n_bytes, kind, refers_to))
+        if chunk is not None:
+            running.update(chunk)
+            n += len(chunk)
+            archive.add(chunk)
+    finish()
+
+
 def write_archives(records: DataFrame, folder: str) -> DataFrame:
     """Writes the records of ``classify``; path, records, bytes for each archive written."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin("warc")
-        from pyarrow import fs
 
-        store, root = fs.FileSystem.from_uri(folder)
-        scheme = folder[: folder.index("://") + 3] if "://" in folder else ""
-        store.create_dir(root, recursive=True)
-        out, name, records, size, done = None, "", 0, 0, []
-        try:
+        def rows() -> Iterator[tuple]:
             for b in batches:
-                ids, urls, html, sha1, lengths, kinds, refers = b.columns
-                for i in range(b.num_rows):
-                    if out is None:
-                        name = f"{root}/{uuid.uuid4().hex}.warc.gz"
-                        out, records, size = store.open_output_stream(name, compression=None), 0, 0
-                    member = zlib.compressobj(6, zlib.DEFLATED, 31)
-                    kind = kinds[i].as_py()
-                    parts = [member.compress(record_head(ids[i].as_py(), urls[i].as_py(), sha1[i].as_py(), lengths[i].as_py(), kind, refers[i].as_py()))]
-                    if kind == "response":
-                        payload = memoryview(html[i].as_buffer())
-                        for lo in range(0, len(payload), CHUNK):
-                            parts.append(member.compress(payload[lo : lo + CHUNK]))
-                            if sum(map(len, parts)) > CHUNK:
-                                size += out.write(b"".join(parts))
-                                parts = []
-                    parts.append(member.compress(b"\r\n\r\n") + member.flush())
-                    size += out.write(b"".join(parts))
-                    records += 1
-                    if size >= ROLL:
-                        out.close()
-                        done.append((name, records, size))
-                        out = None
+                small = zip(*(c.to_pylist() for c in b.columns[:7]))
+                for row, chunk in zip(small, b.column(7)):
+                    yield *row, memoryview(chunk.as_buffer()) if chunk.is_valid else None
+
+        archive = Archive(folder)
+        try:
+            write_chunks(rows(), archive)
         finally:
-            if out is not None:
-                out.close()
-        if out is not None:
-            done.append((name, records, size))
-        if done:
-            done = [(scheme + n, *rest) for n, *rest in done]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done), (pa.string(), pa.int64(), pa.int64()))], names=["path", "records", "bytes"])
+            archive.close()
+        if archive.done:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*archive.done), (pa.string(), pa.int64(), pa.int64()))], names=["path", "records", "bytes"])
 
-    return durable(records.mapInArrow(run, "path string, records long, bytes long"), "manifest")
+    return durable(chunk_rows(records).mapInArrow(run, "path string, records long, bytes long"), "manifest")
 
 
 class Members:
@@ -170,58 +214,67 @@ def read_records(stream) -> Iterator[tuple[dict[str, str], dict[str, str], Itera
 
 CHUNKS = pa.schema(
     [
-        ("page_id", pa.int64()), ("chunk_no", pa.int32()), ("last", pa.bool_()), ("record_type", pa.string()), ("refers_to", pa.int64()),
+        ("archive", pa.string()), ("record_no", pa.int64()), ("page_id", pa.int64()), ("chunk_no", pa.int32()), ("last", pa.bool_()), ("record_type", pa.string()), ("refers_to", pa.int64()),
         ("bytes_so_far", pa.int64()), ("digest_so_far", pa.string()), ("chunk", pa.binary()),
     ]
 )
-CHUNKS_DDL = "page_id long, chunk_no int, last boolean, record_type string, refers_to long, bytes_so_far long, digest_so_far string, chunk binary"
+CHUNKS_DDL = "archive string, record_no long, page_id long, chunk_no int, last boolean, record_type string, refers_to long, bytes_so_far long, digest_so_far string, chunk binary"
 
 
-def read_chunks(manifest: DataFrame, payloads: bool = True) -> DataFrame:
-    """Chunk rows of every record of the archives: numbered, with the length and digest up to each.
+def _page(name: str) -> int | None:
+    own = name.strip("<>").rpartition(":")[2]
+    return None if own == "null" else int(own)
 
-    A revisit is one row without a chunk, with its response's length and digest. ``payloads=False`` leaves only
-    the last row of each record, without bytes."""
 
-    def number(name: str) -> int | None:
-        own = name.strip("<>").rpartition(":")[2]
-        return None if own == "null" else int(own)
+def record_chunks(head: dict[str, str], http: dict[str, str], parts: Iterator[bytes]) -> Iterator[tuple]:
+    """Chunk rows of one record, without archive and number, holding a chunk at a time; its digest is checked."""
+    page, kind, told = _page(head["WARC-Record-ID"]), head["WARC-Type"], head["WARC-Payload-Digest"].removeprefix("sha1:")
+    length = int(http["Content-Length"])
+    if kind == "revisit":
+        for _ in parts:
+            raise ValueError("a revisit with a payload")
+        yield page, 0, True, kind, _page(head["WARC-Refers-To"]), length, told, None
+        return
+    running, n, no, held = hashlib.sha1(), 0, 0, bytearray()
+    for part in parts:
+        held += part
+        while len(held) >= CHUNK and n + CHUNK < length:
+            chunk = bytes(held[:CHUNK])
+            del held[:CHUNK]
+            running.update(chunk)
+            n += CHUNK
+            yield page, no, False, kind, None, n, base64.b32encode(running.copy().digest()).decode(), chunk
+            no += 1
+    running.update(held)
+    n += len(held)
+    digest = base64.b32encode(running.digest()).decode()
+    if digest != told or n != length:
+        raise ValueError(f"record {page}: payload and digest differ")
+    yield page, no, True, kind, None, n, digest, bytes(held)
+
+
+def read_chunks(manifest: DataFrame) -> DataFrame:
+    """Chunk rows of every record of the archives: numbered, with the length and digest up to each. A revisit is
+    one row without a chunk, with its response's length and digest; an empty payload one row of an empty chunk."""
 
     def rows(path: str) -> Iterator[tuple]:
         from pyarrow import fs
 
         store, at = fs.FileSystem.from_uri(path)
         with store.open_input_stream(at, compression=None) as stream:
-            for head, http, parts in read_records(stream):
-                page, kind, told = number(head["WARC-Record-ID"]), head["WARC-Type"], head["WARC-Payload-Digest"].removeprefix("sha1:")
-                if kind == "revisit":
-                    for _ in parts:
-                        raise ValueError("a revisit with a payload")
-                    yield page, 0, True, kind, number(head["WARC-Refers-To"]), int(http["Content-Length"]), told, None
-                    continue
-                running, n, no, held = hashlib.sha1(), 0, 0, b""
-                for part in parts:
-                    running.update(part)
-                    n += len(part)
-                    if payloads:
-                        held += part
-                        if len(held) >= CHUNK:
-                            yield page, no, n == int(http["Content-Length"]), kind, None, n, base64.b32encode(running.copy().digest()).decode(), held
-                            no, held = no + 1, b""
-                digest = base64.b32encode(running.digest()).decode()
-                if digest != told or n != int(http["Content-Length"]):
-                    raise ValueError(f"record {page}: payload and digest differ")
-                if held or not no or not payloads:
-                    yield page, no, True, kind, None, n, digest, held if payloads else None
+            for number, (head, http, parts) in enumerate(read_records(stream)):
+                for row in record_chunks(head, http, parts):
+                    yield path, number, *row
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("warc")
         for b in batches:
             for path in b.column(0).to_pylist():
                 out, size = [], 0
                 for row in rows(path):
                     out.append(row)
-                    size += 200 + len(row[-1] or b"")
-                    if size >= 8 << 20:
+                    size += 300 + len(row[-1] or b"")
+                    if size >= BATCH:
                         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), CHUNKS)], schema=CHUNKS)
                         out, size = [], 0
                 if out:
@@ -231,6 +284,18 @@ def read_chunks(manifest: DataFrame, payloads: bool = True) -> DataFrame:
     return paths.repartition(partitions(paths.sparkSession)).mapInArrow(run, CHUNKS_DDL)
 
 
+def whole_records(chunks: DataFrame) -> DataFrame:
+    """A row for each record of a chunk table: what its last chunk says of the whole, and whether its chunks are whole,
+    numbered without a gap and as long together as the last one says. Bytes are summed where the chunks are, never gathered."""
+    last = lambda c: F.max(F.when(F.col("last"), F.col(c))).alias(c)
+    return chunks.groupBy("archive", "record_no").agg(
+        *[last(c) for c in ("page_id", "record_type", "refers_to", "bytes_so_far", "digest_so_far")],
+        F.count(F.lit(1)).alias("n_chunks"),
+        ((F.count_if("last") == 1) & (F.max("chunk_no") + 1 == F.count(F.lit(1))) & (F.sum("chunk_no") == F.count(F.lit(1)) * (F.count(F.lit(1)) - 1) / 2)
+         & (F.max("bytes_so_far") == F.coalesce(F.sum(F.octet_length("chunk")), F.max("bytes_so_far")))).alias("complete"),
+    )
+
+
 def archive(pages: DataFrame, folder: str | None = None) -> DataFrame:
     """The manifest of the archives of all pages."""
     spark: SparkSession = pages.sparkSession
@@ -239,6 +304,6 @@ def archive(pages: DataFrame, folder: str | None = None) -> DataFrame:
 
 
 def round_trip(pages: DataFrame, folder: str | None = None) -> DataFrame:
-    """page_id, payload_bytes, payload_digest, record_type, refers_to as read back."""
-    found = read_chunks(archive(pages, folder), payloads=False)
-    return found.select("page_id", F.col("bytes_so_far").alias("payload_bytes"), F.col("digest_so_far").alias("payload_digest"), "record_type", "refers_to")
+    """page_id, payload_bytes, payload_digest, record_type, refers_to, n_chunks, complete, from the chunk rows read back."""
+    found = whole_records(read_chunks(archive(pages, folder)))
+    return found.select("page_id", F.col("bytes_so_far").alias("payload_bytes"), F.col("digest_so_far").alias("payload_digest"), "record_type", "refers_to", "n_chunks", "complete")
