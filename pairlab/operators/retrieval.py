@@ -1,8 +1,10 @@
 """Text-to-image retrieval and its evaluation.
 
-Queries are (query_id, vec), galleries (image_id, vec). The scale path sends blocks of at most QUERY_BLOCK query
-vectors to the gallery's partitions, which score them as matrix products and return k rows or two counts
-for each query; the gallery never moves. ``score`` is the plain all-pairs form for small galleries."""
+Queries are (query_id, vec), galleries (image_id, vec). The scale path writes the queries to the shared folder in blocks of
+at most QUERY_BLOCK vectors; the gallery's partitions read them a block at a time, score them as matrix products against
+GALLERY_ROWS rows at once and return k rows or two counts for each query. The gallery never moves and is read once, however
+many queries there are. Null vectors and vectors with a null component take no part; vectors of unlike length are an error.
+``score`` is the plain all-pairs form."""
 
 from __future__ import annotations
 
@@ -10,110 +12,152 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairlab.operators.alignment import dot
-from pairlab.session import durable, ship_package
+from pairlab.session import durable, read_block, shared_blocks, ship_package
 
 QUERY_BLOCK = 4096
+GALLERY_ROWS = 1000  # scored at once: 4,096 times as many doubles
+HELD_BYTES = 32 << 20  # of the gallery, while the query blocks go by
 KS = (1, 5, 10)
 
 
+def usable(df: DataFrame, vec: str = "vec") -> DataFrame:
+    """Rows whose vector is there and whole."""
+    return df.where(F.col(vec).isNotNull() & ~F.exists(vec, lambda x: x.isNull()))
+
+
 def score(queries: DataFrame, gallery: DataFrame) -> DataFrame:
-    """Every pair's score: for checks and small galleries only."""
-    return queries.select("query_id", F.col("vec").alias("q")).crossJoin(gallery.select("image_id", F.col("vec").alias("g"))).select("query_id", "image_id", dot("q", "g").alias("score"))
+    """Every pair's score, in the JVM: for checks and galleries whose pairs are wanted one by one."""
+    q, g = usable(queries).select("query_id", F.col("vec").alias("q")), usable(gallery).select("image_id", F.col("vec").alias("g"))
+    return q.crossJoin(g).select("query_id", "image_id", dot("q", "g").alias("score"))
 
 
-def _matrix(column: pa.Array) -> np.ndarray:
+def _matrix(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
+    column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    sizes = pc.list_value_length(column)
+    if column.null_count or column.flatten().null_count or len(pc.unique(sizes)) > 1:
+        raise ValueError("vectors must be whole and of one length")
     return np.asarray(column.flatten().to_numpy(zero_copy_only=False), dtype=np.float64).reshape(len(column), -1)
 
 
-def _by_blocks(queries: DataFrame, gallery: DataFrame, kernel: Callable, schema: str, columns: list[str]) -> DataFrame:
-    """Union over query blocks of ``kernel(block)`` mapped over the gallery's partitions."""
+def _by_blocks(queries: DataFrame, gallery: DataFrame, kernel: Callable, schema: str, columns: list[str], extra: list[str] = []) -> DataFrame:
+    """``kernel(block, slices)`` of every query block against every stretch of the gallery, as record batches; slices are
+    (ids, matrix, extra columns)."""
     ship_package(gallery.sparkSession)
-    rows = gallery.select("image_id", F.col("vec").cast("array<double>").alias("vec"))
-    out, held = None, []
-
-    def flush(out):
-        part = rows.mapInArrow(kernel(held), schema)
-        return part if out is None else out.unionAll(part)
+    as_double = lambda df: usable(df).withColumn("vec", F.col("vec").cast("array<double>"))
+    places = shared_blocks(as_double(queries).select(*columns), QUERY_BLOCK, "queries")
 
-    for r in queries.select(*columns).toLocalIterator():
-        held.append(tuple(r))
-        if len(held) == QUERY_BLOCK:
-            out, held = flush(out), []
-    if held or out is None:
-        out = flush(out)
-    return out
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only = read_block(places[0]) if len(places) == 1 else None
+        held, size = [], 0
 
+        def flush() -> Iterator[pa.RecordBatch]:
+            for place in places:
+                yield from kernel(read_block(place) if only is None else only, held)
 
-def topk(queries: DataFrame, gallery: DataFrame, k: int = 10) -> DataFrame:
-    """query_id, rank, image_id, score: exact, ties to the smaller id."""
-
-    def kernel(block: list[tuple]):
-        ids, q = [b[0] for b in block], np.array([b[1] for b in block], dtype=np.float64)
+        for b in batches:
+            for lo in range(0, b.num_rows, GALLERY_ROWS):
+                part = b.slice(lo, GALLERY_ROWS)
+                m = _matrix(part.column(1))
+                held.append((part.column(0).to_numpy(), m, *(c.to_numpy(zero_copy_only=False) for c in part.columns[2:])))
+                size += m.nbytes
+                if size >= HELD_BYTES:
+                    yield from flush()
+                    held, size = [], 0
+        if held:
+            yield from flush()
 
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                if not b.num_rows or not ids:
-                    continue
-                own, s = b.column(0).to_numpy(), q @ _matrix(b.column(1)).T
-                n = min(k, len(own))
-                # everything tied with the n-th stays until the order by id decides
-                floor = np.partition(s, -n, axis=1)[:, -n]
-                out: tuple[list, list, list] = ([], [], [])
-                for i in range(len(ids)):
-                    at = np.flatnonzero(s[i] >= floor[i])
-                    at = at[np.lexsort((own[at], -s[i][at]))[:n]]
-                    out[0].extend([ids[i]] * len(at))
-                    out[1].extend(own[at].tolist())
-                    out[2].extend(s[i][at].tolist())
-                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2])], names=["query_id", "image_id", "score"])
-
-        return run
-
-    found = _by_blocks(queries, gallery, kernel, "query_id long, image_id long, score double", ["query_id", "vec"])
-    w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "image_id")
-    return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "image_id", "score")
+    return as_double(gallery).select("image_id", "vec", *extra).mapInArrow(run, schema)
 
 
-def true_rank(queries: DataFrame, gallery: DataFrame, ties: str = "optimistic", qrels: DataFrame | None = None, digits: int | None = None) -> DataFrame:
-    """query_id, rank of the right image by counting better ones, without any sort.
+def topk(queries: DataFrame, gallery: DataFrame, k: int = 10) -> DataFrame:
+    """query_id, rank, image_id, score: exact, ties to the smaller id."""
 
-    The right image is true_id, or the best of ``qrels`` (query_id, image_id). ``digits`` rounds scores first. Ties count
-    for ('optimistic'), against ('pessimistic') or by id ('by_id')."""
-    pairs = queries.select("query_id", F.col("true_id").alias("image_id")) if qrels is None else qrels.select("query_id", "image_id")
-    truth = pairs.join(queries.select("query_id", F.col("vec").alias("q")), "query_id").join(gallery.select("image_id", F.col("vec").alias("g")), "image_id")
-    truth = truth.select("query_id", "image_id", dot("q", "g").alias("s"))
-    best = truth.groupBy("query_id").agg(F.max(F.struct("s", (-F.col("image_id")).alias("i"))).alias("m"))
-    q = queries.select("query_id", "vec").join(best, "query_id").select("query_id", "vec", F.col("m.s").alias("s"), (-F.col("m.i")).alias("true_id"))
-
-    def kernel(block: list[tuple]):
-        ids, vec = np.array([b[0] for b in block], dtype=np.int64), np.array([b[1] for b in block], dtype=np.float64)
-        s0, true_id = np.array([b[2] for b in block], dtype=np.float64), np.array([b[3] for b in block], dtype=np.int64)
+    def kernel(block: pa.Table, slices: list[tuple]) -> Iterator[pa.RecordBatch]:
+        ids, q = block["query_id"].to_numpy(), _matrix(block["vec"])
+        best: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0))] * len(ids)
+        floor = np.full(len(ids), -np.inf)
+        for own, m in slices:
+            s = q @ m.T
+            near = s >= floor[:, None]  # what is tied with the k-th stays until the order by id decides
+            for i in np.flatnonzero(near.any(axis=1)):
+                at = np.flatnonzero(near[i])
+                found, scores = np.concatenate([best[i][0], own[at]]), np.concatenate([best[i][1], s[i, at]])
+                first = np.lexsort((found, -scores))[:k]
+                best[i] = found[first], scores[first]
+                if len(first) == k:
+                    floor[i] = scores[first[-1]]
+        sizes = [len(b[0]) for b in best]
+        if sum(sizes):
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids, sizes)), pa.array(np.concatenate([b[0] for b in best])), pa.array(np.concatenate([b[1] for b in best]))], names=["query_id", "image_id", "score"])
+
+    return _first_k(_by_blocks(queries, gallery, kernel, "query_id long, image_id long, score double", ["query_id", "vec"]), k)
+
+
+def _best_alike(queries: DataFrame, gallery: DataFrame, same: str) -> DataFrame:
+    """query_id, s, true_id: the best image that has the query's value of ``same``, other than the query's own."""
+
+    def kernel(block: pa.Table, slices: list[tuple]) -> Iterator[pa.RecordBatch]:
+        ids, q, kind = block["query_id"].to_numpy(), _matrix(block["vec"]), block["same"].to_numpy()
+        top, at = np.full(len(ids), -np.inf), np.zeros(len(ids), np.int64)
+        for own, m, kinds in slices:
+            s = np.where((kind[:, None] == kinds[None, :]) & (ids[:, None] != own[None, :]), q @ m.T, -np.inf)
+            j = s.argmax(axis=1)
+            v = s[np.arange(len(ids)), j]
+            better = v > top
+            top[better], at[better] = v[better], own[j[better]]
+        live = top > -np.inf
+        if live.any():
+            yield pa.RecordBatch.from_arrays([pa.array(ids[live]), pa.array(top[live]), pa.array(at[live])], names=["query_id", "s", "true_id"])
+
+    q, g = queries.withColumn("same", F.col(same)).where("same IS NOT NULL"), gallery.withColumn("same", F.col(same)).where("same IS NOT NULL")
+    found = _by_blocks(q, g, kernel, "query_id long, s double, true_id long", ["query_id", "vec", "same"], ["same"])
+    best = found.groupBy("query_id").agg(F.max(F.struct("s", "true_id")).alias("m"))
+    return best.select("query_id", "m.s", "m.true_id")
+
+
+def _counted(queries: DataFrame, gallery: DataFrame, ties: str, qrels: DataFrame | None, digits: int | None, same: str | None) -> DataFrame:
+    """query_id, more, seen: better images and images compared, a row for each query and stretch of the gallery."""
+    if same is not None:
+        best = _best_alike(queries, gallery, same)
+    else:
+        pairs = queries.select("query_id", F.col("true_id").alias("image_id")) if qrels is None else qrels.select("query_id", "image_id")
+        truth = pairs.join(usable(queries).select("query_id", F.col("vec").alias("q")), "query_id").join(usable(gallery).select("image_id", F.col("vec").alias("g")), "image_id")
+        truth = truth.select("query_id", "image_id", dot("q", "g").alias("s"))
+        best = truth.groupBy("query_id").agg(F.max(F.struct("s", (-F.col("image_id")).alias("i"))).alias("m"))
+        best = best.select("query_id", F.col("m.s").alias("s"), (-F.col("m.i")).alias("true_id"))
+    q = queries.select("query_id", "vec").join(best, "query_id")
+
+    def kernel(block: pa.Table, slices: list[tuple]) -> Iterator[pa.RecordBatch]:
+        ids, vec, s0, true_id = block["query_id"].to_numpy(), _matrix(block["vec"]), block["s"].to_numpy(), block["true_id"].to_numpy()
         s0 = s0 if digits is None else np.round(s0, digits)
+        more, seen = np.zeros(len(ids), np.int64), 0
+        for own, m in slices:
+            s = vec @ m.T
+            s = s if digits is None else np.round(s, digits)
+            hit = s > s0[:, None]
+            if ties == "pessimistic":
+                hit |= s == s0[:, None]
+            elif ties == "by_id":
+                hit |= (s == s0[:, None]) & (own[None, :] < true_id[:, None])
+            more += (hit & (own[None, :] != true_id[:, None])).sum(axis=1)
+            seen += len(own)
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(more), pa.array(np.full(len(ids), seen))], names=["query_id", "more", "seen"])
+
+    return _by_blocks(q, gallery, kernel, "query_id long, more long, seen long", ["query_id", "vec", "s", "true_id"])
+
+
+def true_rank(queries: DataFrame, gallery: DataFrame, ties: str = "optimistic", qrels: DataFrame | None = None, digits: int | None = None, same: str | None = None) -> DataFrame:
+    """query_id, rank of the right image by counting better ones, without any sort.
 
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            more = np.zeros(len(ids), np.int64)
-            for b in batches:
-                if not b.num_rows or not len(ids):
-                    continue
-                own, s = b.column(0).to_numpy(), vec @ _matrix(b.column(1)).T
-                s = s if digits is None else np.round(s, digits)
-                other = own[None, :] != true_id[:, None]
-                hit = s > s0[:, None]
-                if ties == "pessimistic":
-                    hit |= s == s0[:, None]
-                elif ties == "by_id":
-                    hit |= (s == s0[:, None]) & (own[None, :] < true_id[:, None])
-                more += (hit & other).sum(axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(more)], names=["query_id", "more"])
-
-        return run
-
-    counts = _by_blocks(q, gallery, kernel, "query_id long, more long", ["query_id", "vec", "s", "true_id"])
-    return counts.groupBy("query_id").agg((F.sum("more") + 1).alias("rank"))
+    The right image is true_id, the best of ``qrels`` (query_id, image_id), or the best other one with the query's value of the
+    column ``same``, which both sides then have: found by a pass of the same kernel, not by a join of all that are alike.
+    ``digits`` rounds scores first. Ties count for ('optimistic'), against ('pessimistic') or by id ('by_id')."""
+    return _counted(queries, gallery, ties, qrels, digits, same).groupBy("query_id").agg((F.sum("more") + 1).alias("rank"))
 
 
 def recall(ranks: DataFrame, ks=KS, by: list[str] = []) -> DataFrame:
@@ -158,6 +202,14 @@ def cost(queries: DataFrame, gallery: DataFrame, dims: int) -> DataFrame:
     return both.select("queries", "gallery", (F.col("queries") * F.col("gallery")).alias("pairs_scored"), (F.col("queries") * F.col("gallery") * dims).alias("multiply_adds"), (F.col("queries") * dims * 8).alias("bytes_broadcast"))
 
 
+def work(queries: DataFrame, gallery: DataFrame, dims: int) -> DataFrame:
+    """What ranking really did, counted by the tasks that did it: pairs scored, multiply-adds, rows that left the tasks for
+    the shuffle and rows after it."""
+    counted = _counted(queries, gallery, "optimistic", None, None, None)
+    done = counted.groupBy("query_id").agg(F.sum("seen").alias("seen"), F.count(F.lit(1)).alias("rows"))
+    return done.agg(F.sum("seen").alias("pairs_scored"), (F.sum("seen") * dims).alias("multiply_adds"), F.sum("rows").alias("rows_emitted"), F.count(F.lit(1)).alias("rows_ranked"))
+
+
 # approximate search
 
 

@@ -35,16 +35,16 @@ def ranks_sql(source: str, a: str = "txt", b: str = "img", hit: str = "s > s0",
     """CTE text that ranks the pair's own image in ``source`` (id, txt, img)."""
     s = DOTS.format(a=a, b=b)
     s = s if digits is None else f"round({s}, {digits})"
-    return f"""{name}_s AS (SELECT q.id AS query_id, g.id AS image_id, {s} AS s FROM {source} q CROSS JOIN {source} g),
+    return f"""{name}_s AS MATERIALIZED (SELECT q.id AS query_id, g.id AS image_id, {s} AS s FROM {source} q CROSS JOIN {source} g),
 {name}_t AS (SELECT query_id, s AS s0 FROM {name}_s WHERE query_id = image_id),
-{name} AS (SELECT query_id, 1 + count(*) FILTER (WHERE image_id <> query_id AND ({hit})) AS rank FROM {name}_s JOIN {name}_t USING (query_id) GROUP BY query_id)"""
+{name} AS MATERIALIZED (SELECT query_id, 1 + count(*) FILTER (WHERE image_id <> query_id AND ({hit})) AS rank FROM {name}_s JOIN {name}_t USING (query_id) GROUP BY query_id)"""
 
 
 def recall_sql(source: str = "ranks", extra: str = "", ks=R.KS) -> str:
     return " UNION ALL ".join(f"SELECT {extra}{k} AS k, round(100 * avg(CASE WHEN rank <= {k} THEN 1.0::DOUBLE ELSE 0 END), 6) AS recall FROM {source}" for k in ks)
 
 
-PAIRS = f"WITH pairs AS ({AL.pairs_sql(ALPHA)})"
+PAIRS = f"WITH pairs AS MATERIALIZED ({AL.pairs_sql(ALPHA)})"
 
 
 @query("pair_cosine", f"{PAIRS} SELECT id, round(cosine, 6) AS cosine FROM pairs")
@@ -125,8 +125,9 @@ def recall_any_same(spark, sf_dir):
 )
 def recall_label_relevance(spark, sf_dir):
     labels = table(spark, sf_dir, "embeddings").select("vec_id", "label")
-    rel = labels.select(F.col("vec_id").alias("query_id"), "label").join(labels.select(F.col("vec_id").alias("image_id"), "label"), "label").where("query_id <> image_id")
-    return R.recall(R.true_rank(*sides(pairs(spark, sf_dir)), qrels=rel.select("query_id", "image_id")))
+    q, g = sides(pairs(spark, sf_dir))
+    q, g = q.join(labels, F.col("query_id") == F.col("vec_id")).drop("vec_id"), g.join(labels, F.col("image_id") == F.col("vec_id")).drop("vec_id")
+    return R.recall(R.true_rank(q, g, same="label"))
 
 
 def _grid(spark, sf_dir):
@@ -146,9 +147,9 @@ def _grid(spark, sf_dir):
 
 def _grid_sql() -> str:
     alphas = sorted({g[3] for g in GRID})
-    parts = [f"p{k} AS ({AL.pairs_sql(a)}), {ranks_sql(f'p{k}', name=f'r{k}')}" for k, a in enumerate(alphas)]
+    parts = [f"p{k} AS MATERIALIZED ({AL.pairs_sql(a)}), {ranks_sql(f'p{k}', name=f'r{k}')}" for k, a in enumerate(alphas)]
     rows = " UNION ALL ".join(recall_sql(f"r{alphas.index(a)}", f"'{m}' AS model, '{t}' AS train_corpus, '{e}' AS eval_corpus, ") for m, t, e, a in GRID)
-    return f"WITH {', '.join(parts)}, grid AS ({rows})"
+    return f"WITH {', '.join(parts)}, grid AS MATERIALIZED ({rows})"
 
 
 @query("recall_grid", f"{_grid_sql()} SELECT * FROM grid")
@@ -217,6 +218,13 @@ def retrieval_cost(spark, sf_dir):
     return R.cost(*sides(pairs(spark, sf_dir)), 64)
 
 
+@query("retrieval_work", "SELECT count(*) * count(*) AS pairs_scored, count(*) * count(*) * 64 AS multiply_adds, count(*) AS rows_ranked, TRUE AS combined FROM embeddings")
+def retrieval_work(spark, sf_dir):
+    """Counted by the tasks while they rank; ``combined``: at least a row for each query left them, far fewer than pairs."""
+    done = R.work(*sides(pairs(spark, sf_dir)), 64)
+    return done.select("pairs_scored", "multiply_adds", "rows_ranked", F.col("rows_emitted").between(F.col("rows_ranked"), F.col("pairs_scored")).alias("combined"))
+
+
 @query("recall_ann")
 def recall_ann(spark, sf_dir):
     q, g = sides(pairs(spark, sf_dir, 0.35))

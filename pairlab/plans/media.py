@@ -83,12 +83,13 @@ def regions(spark, sf_dir):
     "region_overlap",
     """WITH b AS (SELECT i, CAST(i % 6 AS DOUBLE) * 10 AS x1, CAST(i // 6 AS DOUBLE) * 10 AS y1, CAST(i % 6 AS DOUBLE) * 10 + 10 + i % 3 AS x2, CAST(i // 6 AS DOUBLE) * 10 + 10 + i % 2 AS y2 FROM range(0, 36) t(i)),
     p AS (SELECT a.i, greatest(0, least(a.x2, b.x2) - greatest(a.x1, b.x1)) * greatest(0, least(a.y2, b.y2) - greatest(a.y1, b.y1)) AS inter, (a.x2 - a.x1) * (a.y2 - a.y1) + (b.x2 - b.x1) * (b.y2 - b.y1) AS both_areas FROM b a JOIN b ON b.i = a.i + 1)
-    SELECT CAST(i AS INTEGER) AS box, round(inter / (both_areas - inter), 6) AS iou FROM p""",
+    SELECT vec_id AS image_id, CAST(i AS INTEGER) AS box, round(inter / (both_areas - inter), 6) AS iou FROM p CROSS JOIN embeddings""",
 )
 def region_overlap(spark, sf_dir):
-    one = FE.regions(table(spark, sf_dir, "embeddings").where("vec_id = 0")).select(F.posexplode("regions").alias("box", "r"))
-    nxt = one.select((F.col("box") - 1).alias("box"), F.col("r.box").alias("b"))
-    return one.join(nxt, "box").select("box", F.round(FE.overlap(F.col("r.box"), F.col("b")), 6).alias("iou"))
+    """How much each region of an image overlaps the next one."""
+    pair = lambda i: F.round(FE.overlap(F.get("regions", i)["box"], F.get("regions", i + 1)["box"]), 6)
+    overlaps = F.transform(F.sequence(F.lit(0), F.size("regions") - 2), pair)
+    return FE.regions(table(spark, sf_dir, "embeddings")).select("image_id", F.posexplode(overlaps).alias("box", "iou"))
 
 
 @query("embeddings_attached", "SELECT doc_id AS row_id, doc_id % (SELECT count(*) FROM embeddings) AS emb_id, round(list_sum(CAST(embedding AS DOUBLE[])), 5) AS vec_sum FROM documents JOIN embeddings ON vec_id = doc_id % (SELECT count(*) FROM embeddings)")

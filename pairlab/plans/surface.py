@@ -62,35 +62,35 @@ def roundtrip_partitioned(spark, sf_dir):
     return spark.read.parquet(path).where("split = 'test'").select("row_id", "caption")
 
 
-_SIDES = "SELECT vec_id, CASE WHEN vec_id % 11 = 0 THEN 1 ELSE 8 * (1 + vec_id % 90) END AS width, CASE WHEN vec_id % 11 = 0 THEN 1 ELSE 8 * (1 + vec_id % 5) END AS height FROM embeddings WHERE vec_id < 50"
+_SIDES = "SELECT vec_id, CASE WHEN vec_id % 11 = 0 THEN 1 ELSE 8 * (1 + vec_id % 90) END AS width, CASE WHEN vec_id % 11 = 0 THEN 1 ELSE 8 * (1 + vec_id % 5) END AS height FROM embeddings"
 
 
 @query("source_binary", f"SELECT CAST(vec_id AS VARCHAR) AS media_id, CAST(width AS BIGINT) AS width, CAST(height AS BIGINT) AS height, CASE WHEN least(width, height) < 2 THEN 'too_small' END AS reason FROM ({_SIDES})")
 def source_binary(spark, sf_dir):
     """PNG rows read back from a Parquet image table, and their headers judged."""
-    df = I.rasters(table(spark, sf_dir, "embeddings").where("vec_id < 50"))
+    df = I.rasters(table(spark, sf_dir, "embeddings"))
     stored = I.write(df, fresh_path(spark, "images"))
     return I.validate(stored, 2).select("media_id", "width", "height", "reason")
 
 
 @query(
     "source_archive",
-    """WITH b AS (SELECT vec_id AS image_id, CAST(embedding AS DOUBLE[]) AS e, unnest(range(0, 36)) AS i FROM embeddings WHERE vec_id < 40)
+    """WITH b AS (SELECT vec_id AS image_id, CAST(embedding AS DOUBLE[]) AS e, unnest(range(0, 36)) AS i FROM embeddings)
     SELECT image_id, CAST(count(*) AS INTEGER) AS boxes, round(sum(list_sum(e[i % 57 + 1 : i % 57 + 8])), 5) AS feat_sum FROM b GROUP BY image_id""",
 )
 def source_archive(spark, sf_dir):
     ship_package(spark)
     path = fresh_path(spark, "archives")
-    write_archives(FE.regions(table(spark, sf_dir, "embeddings").where("vec_id < 40")), path)
+    write_archives(FE.regions(table(spark, sf_dir, "embeddings")), path)
     spark.dataSource.register(FeatureArchive)
     back = spark.read.format("feature_archive").schema(ARCHIVE_SCHEMA).load(path)
     return back.select("image_id", F.size("boxes").alias("boxes"), F.round(F.aggregate(F.flatten("feats"), F.lit(0.0), lambda s, x: s + x), 5).alias("feat_sum"))
 
 
-@query("join_cross_scored", f"{PAIRS} SELECT q.id AS query_id, g.id AS image_id, round(list_reduce(list_transform(list_zip(q.txt, g.img), lambda p: p[1] * p[2]), lambda s, x: s + x), 6) AS score FROM pairs q CROSS JOIN pairs g WHERE q.id < 20 AND g.id < 50")
+@query("join_cross_scored", f"{PAIRS} SELECT q.id AS query_id, g.id AS image_id, round(list_reduce(list_transform(list_zip(q.txt, g.img), lambda p: p[1] * p[2]), lambda s, x: s + x), 6) AS score FROM pairs q CROSS JOIN pairs g")
 def join_cross_scored(spark, sf_dir):
     q, g = sides(pairs(spark, sf_dir))
-    return R.score(q.where("query_id < 20"), g.where("image_id < 50")).withColumn("score", F.round("score", 6))
+    return R.score(q, g).withColumn("score", F.round("score", 6))
 
 
 # Python functions

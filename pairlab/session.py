@@ -3,12 +3,16 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import weakref
 import zipfile
 from pathlib import Path
 
+import pyarrow as pa
+import pyarrow.parquet as pq
+from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
@@ -18,8 +22,11 @@ _PATHS: dict[int, tuple] = {}
 
 def shared_root(spark: SparkSession) -> str:
     """Folder for intermediate tables: spark.checkpoint.dir of the session, a
-    temporary folder only where the session names none (single-machine tests)."""
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    temporary folder only where the session names none and runs on one machine (tests)."""
+    sc = spark.sparkContext
+    root = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if not root and not re.fullmatch(r"local(\[.*\])?", sc.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share: a local one would hold a part of each table")
     if not root:
         if "root" not in _LOCAL_ROOT:
             _LOCAL_ROOT["root"] = "file://" + tempfile.mkdtemp(prefix="pairlab-")
@@ -51,6 +58,26 @@ def discard(*tables: DataFrame) -> None:
             folder.getFileSystem(sc._jsc.hadoopConfiguration()).delete(folder, True)
 
 
+def shared_blocks(df: DataFrame, rows: int, name: str) -> list[str]:
+    """Writes ``df`` to the shared folder in files of at most ``rows`` rows and returns their places: what tasks read
+    a file at a time needs neither the driver nor a broadcast, however many there are."""
+    spark, path = df.sparkSession, fresh_path(df.sparkSession, name)
+    kept = durable(df, name)  # counted and dealt out from one reading
+    n = kept.count()
+    if not n:
+        return []
+    kept.repartition(-(-n // rows)).write.option("maxRecordsPerFile", rows).parquet(path)
+    discard(kept)
+    return sorted(spark.read.parquet(path).inputFiles())
+
+
+def read_block(place: str) -> pa.Table:
+    """One file of ``shared_blocks``, on an executor."""
+    store, at = fs.FileSystem.from_uri(place)
+    with store.open_input_file(at) as f:
+        return pq.read_table(f)
+
+
 def ship_package(spark: SparkSession) -> None:
     """Makes this package importable on the executors of a session that is already running."""
     sc = spark.sparkContext
