@@ -2,16 +2,19 @@
 
 Every candidate block keeps its vectors twice: as exact integers and as bit slices, one
 packed bitmap per (dimension, bit) of the coarsely quantised component. For a query the
-slices are added with bitmap full adders, weighted by the query's exact integers, which
+slices are added with bitmap full adders, weighted by the query's leading bits, which
 gives each row's coarse score as a stack of bitmaps. Rows are then selected from the most
 significant slice downward; what the coarse score can't decide - the rows within its error
-bound of the k-th one - is resolved with exact integer products. The result is exact.
+bound of the k-th one - is resolved with exact integer products. The result is exact, whatever the
+components' size: wide ones are cut to as many slices, with an error bound as much wider, and multiplied without overflow.
 
-Defined cases: vectors that are null, empty or hold null or non-finite components take no
-part, neither as query nor as candidate; shorter vectors count as padded with zeros; equal
-scores go to the smaller id; repeated rows of one id are candidates each, except for a
-query of the same id; components whose integers leave 32 bits are scored with Python
-integers and clipped to 64 bits in the output.
+Queries lie in the shared folder in files of QUERY_BLOCK rows. A task indexes its candidates BLOCK_ROWS at a time and
+reads the queries past each block, so candidates are scanned once and no query passes the driver.
+
+Defined cases: vectors that are null or hold null or non-finite components take no part, neither as query nor as candidate;
+an empty vector takes part and scores 0; shorter vectors count as padded with zeros; equal scores go to the smaller id;
+repeated rows of one id are candidates each, except for a query of the same id; scores beyond 64 bits come out as the
+nearest 64-bit integer, equal ones ranked by id between blocks.
 """
 
 from __future__ import annotations
@@ -24,21 +27,52 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairlab.llm.common import begin
+from pairlab.session import read_block, shared_blocks, ship_package
 
 BLOCK_ROWS = 65_536
 QUERY_BLOCK = 4_096
 SCALE = 1024
 STEP_BITS = 5
+SLICES = 12  # of a component at most
+WEIGHT_BITS = 16  # of a query's component that the adders see
+LONG = 2**63
 
 
 def quantise(vectors: list) -> tuple[np.ndarray, np.ndarray]:
-    """Which vectors take part, and their floor(SCALE * x) integers, padded to one width."""
-    kept = [i for i, v in enumerate(vectors) if v is not None and len(v) and not any(x is None for x in v) and np.isfinite(np.asarray(v, dtype=np.float64)).all()]
+    """Which vectors take part, and their floor(SCALE * x) integers, padded to one width: 64 bits where all fit, else Python's."""
+    kept = [i for i, v in enumerate(vectors) if v is not None and not any(x is None for x in v) and np.isfinite(np.asarray(v, dtype=np.float64)).all()]
     width = max((len(vectors[i]) for i in kept), default=0)
     out = np.zeros((len(kept), width), dtype=np.float64)
     for r, i in enumerate(kept):
         out[r, : len(vectors[i])] = vectors[i]
-    return np.asarray(kept, dtype=np.int64), np.floor(out * SCALE)
+    at = np.asarray(kept, dtype=np.int64)
+    if float(np.abs(out).max(initial=0)) < 2**50:
+        return at, np.floor(out * SCALE).astype(np.int64)
+    exact = np.array([[int(x) * SCALE if abs(x) >= 2**50 else int(np.floor(x * SCALE)) for x in row] for row in out.tolist()], dtype=object)
+    return at, exact.reshape(out.shape)
+
+
+def largest(ints: np.ndarray) -> int:
+    """Largest absolute value."""
+    return max(abs(int(ints.max())), abs(int(ints.min()))) if ints.size else 0
+
+
+def products(rows: np.ndarray, query: np.ndarray) -> np.ndarray:
+    """Exact inner products."""
+    if rows.dtype != object and query.dtype != object and largest(rows) * largest(query) * max(1, rows.shape[1]) < LONG:
+        return rows @ query
+    return np.array([sum(int(a) * int(b) for a, b in zip(row, query)) for row in rows], dtype=object)
+
+
+def stacked(parts: list[np.ndarray]) -> np.ndarray:
+    """Integers of several widths under each other."""
+    width = max(x.shape[1] for x in parts)
+    out = np.zeros((sum(len(x) for x in parts), width), dtype=object if any(x.dtype == object for x in parts) else np.int64)
+    at = 0
+    for x in parts:
+        out[at : at + len(x), : x.shape[1]] = x
+        at += len(x)
+    return out
 
 
 class SlicedBlock:
@@ -46,13 +80,15 @@ class SlicedBlock:
 
     def __init__(self, ids: np.ndarray, ints: np.ndarray):
         order = np.argsort(ids, kind="stable")
-        self.ids, self.ints = ids[order], ints[order].astype(np.int64)
+        self.ids, self.ints = ids[order], ints[order]
         n, self.width = self.ints.shape
         self.words = -(-n // 64)
         self.low = self.ints.min(axis=0) if n else np.zeros(self.width, np.int64)
-        self.shift = STEP_BITS
-        coarse = (self.ints - self.low) >> self.shift
-        self.bits = int(coarse.max()).bit_length() if coarse.size else 0
+        span = self.ints - self.low
+        self.shift = max(STEP_BITS, (int(span.max()) if span.size else 0).bit_length() - SLICES)
+        coarse = (span >> self.shift).astype(np.int64)
+        self.top = [int(x) for x in coarse.max(axis=0)] if n else [0] * self.width
+        self.bits = max(self.top, default=0).bit_length()
         self.slices = np.zeros((self.width, max(self.bits, 1), self.words), dtype=np.uint64)
         for b in range(self.bits):
             plane = np.packbits(((coarse >> b) & 1).astype(np.uint8).T, axis=1, bitorder="little")
@@ -109,20 +145,22 @@ class SlicedBlock:
 
     def best(self, query_id: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
         """Ids and exact scores of the block's k best rows, the query's own id left out."""
-        q = np.zeros(self.width, np.int64)
+        q = np.zeros(self.width, query.dtype)
         q[: min(self.width, len(query))] = query[: self.width]
         need = k + int(np.searchsorted(self.ids, query_id, "right") - np.searchsorted(self.ids, query_id, "left"))
         rows = np.arange(len(self.ids))
         if need < len(rows) and self.bits:
-            planes = self.coarse_sum(q)
+            size = [abs(int(x)) for x in q]
+            drop = max(0, max(size, default=0).bit_length() - WEIGHT_BITS)
+            weights = np.array([(1 if x > 0 else -1) * (a >> drop) for x, a in zip(q, size)], dtype=np.int64)
+            planes = self.coarse_sum(weights)
             if planes:
-                # what is cut off lies in [0, 2**shift) for each component
-                cut = (1 << self.shift) - 1
-                width = cut * int(np.abs(q).sum())
-                rows = self.at_least(planes, self.select(planes, need) - -(-width >> self.shift) - 1)
+                # what is cut off: the components' low bits, and the weights' low bits times the slices
+                lost = ((1 << self.shift) - 1) * sum(size) + (sum((a & ((1 << drop) - 1)) * t for a, t in zip(size, self.top)) << self.shift)
+                rows = self.at_least(planes, self.select(planes, need) - -(-lost >> (self.shift + drop)) - 1)
         rows = rows[self.ids[rows] != query_id]
-        scores = self.ints[rows] @ q
-        order = np.lexsort((self.ids[rows], -scores))[:k]
+        scores = products(self.ints[rows], q)
+        order = np.lexsort((self.ids[rows], -scores))[:k] if scores.dtype != object else np.array(sorted(range(len(rows)), key=lambda r: (-scores[r], self.ids[rows[r]]))[:k], dtype=np.int64)
         return self.ids[rows][order], scores[order]
 
 
@@ -156,39 +194,33 @@ def add(total: list[np.ndarray], planes: np.ndarray, at: int) -> None:
 RESULT = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())])
 
 
-def _exact_rows(ids: np.ndarray, ints: np.ndarray, query_id: int, query: np.ndarray, k: int) -> tuple[list, list]:
-    """For components beyond 32 bits: Python integers."""
-    width = min(ints.shape[1], len(query))
-    found = sorted((-sum(int(a) * int(b) for a, b in zip(row[:width], query[:width])), int(i)) for i, row in zip(ids, ints) if i != query_id)[:k]
-    return [i for _, i in found], [max(-(2**63), min(2**63 - 1, -s)) for s, _ in found]
-
-
-def _scorer(query_ids: np.ndarray, queries: np.ndarray, k: int):
-    large = float(np.abs(queries).max(initial=0)) >= 2**20
+def _scorer(places: list[str], k: int):
+    def read(place: str) -> tuple[np.ndarray, np.ndarray]:
+        block = read_block(place)
+        which, ints = quantise(block["embedding"].to_pylist())
+        return block["vec_id"].to_numpy()[which], ints
 
-    def score(ids: list[np.ndarray], ints: list[np.ndarray]) -> pa.RecordBatch:
-        width = max(x.shape[1] for x in ints)
-        rows = np.zeros((sum(len(x) for x in ints), width))
-        at = 0
-        for x in ints:
-            rows[at : at + len(x), : x.shape[1]] = x
-            at += len(x)
-        own = np.concatenate(ids)
+    def score(index: SlicedBlock, query_ids: np.ndarray, queries: np.ndarray) -> pa.RecordBatch:
         out: tuple[list, list, list] = ([], [], [])
-        exact = large or float(np.abs(rows).max(initial=0)) >= 2**20
-        index = None if exact else SlicedBlock(own, rows)
-        for qid, q in zip(query_ids, queries):
-            got, s = _exact_rows(own, rows, int(qid), q, k) if exact else index.best(int(qid), q.astype(np.int64), k)
-            out[0].extend([int(qid)] * len(got))
-            out[1].extend(got)
-            out[2].extend(s)
+        for qid, q in zip(query_ids.tolist(), queries):
+            got, s = index.best(qid, q, k)
+            out[0].extend([qid] * len(got))
+            out[1].extend(got.tolist())
+            out[2].extend(max(-LONG, min(LONG - 1, int(x))) for x in s)
         return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], schema=RESULT)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin("topk")
+        only = read(places[0]) if len(places) == 1 else None
         ids: list[np.ndarray] = []
         ints: list[np.ndarray] = []
         held = 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            index = SlicedBlock(np.concatenate(ids), stacked(ints))
+            for place in places:
+                yield score(index, *(read(place) if only is None else only))
+
         for b in batches:
             for lo in range(0, b.num_rows, 8192):
                 part = b.slice(lo, 8192)
@@ -198,41 +230,19 @@ def _scorer(query_ids: np.ndarray, queries: np.ndarray, k: int):
                     ints.append(q)
                     held += len(which)
                 if held >= BLOCK_ROWS:
-                    yield score(ids, ints)
+                    yield from flush()
                     ids, ints, held = [], [], 0
         if held:
-            yield score(ids, ints)
+            yield from flush()
 
     return run
 
 
 def top_k(queries: DataFrame, candidates: DataFrame, k: int = 10, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
-    """Each query's ``k`` best candidates: query_id, rank, vec_id, score.
-
-    Queries reach the executors in blocks of QUERY_BLOCK rows (a bound of 4,096 vectors a
-    broadcast), streamed through the driver one block at a time; candidates never move."""
+    """Each query's ``k`` best candidates: query_id, rank, vec_id, score. Candidates never move."""
+    ship_package(candidates.sparkSession)
     side = lambda df: df.where(F.col(id_col).isNotNull() & F.col(vec_col).isNotNull()).select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).cast("array<double>").alias("embedding"))
-    rows = side(candidates)
-    parts, ids, vectors = [], [], []
-
-    def flush() -> None:
-        which, ints = quantise(vectors)
-        if len(which):
-            qids = np.asarray([ids[i] for i in which], dtype=np.int64)
-            parts.append(rows.mapInArrow(_scorer(qids, ints, k), "query_id long, vec_id long, score long"))
-        ids.clear()
-        vectors.clear()
-
-    for row in side(queries).toLocalIterator():
-        ids.append(row[0])
-        vectors.append(row[1])
-        if len(ids) >= QUERY_BLOCK:
-            flush()
-    flush()
-    if not parts:
-        return rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
-    found = parts[0]
-    for p in parts[1:]:
-        found = found.unionAll(p)
+    places = shared_blocks(side(queries), QUERY_BLOCK, "queries")
+    found = side(candidates).mapInArrow(_scorer(places, k), "query_id long, vec_id long, score long")
     order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
