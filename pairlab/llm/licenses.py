@@ -1,167 +1,149 @@
 """License notices in documents by conditional compression.
 
-A block of text around words that notices are made of is compressed alone and with each
-template as a raw zstandard dictionary. Templates are ranked by how much they shrink the block; the best ones are
-then held against it word by word, which finds where the notice begins and ends and what differs in its wording. A
-winner counts when enough of its words stand there in order.
-
-Defined cases: null and empty texts hold nothing; very long lines are searched in overlapping windows, so nothing is
-cut off; a document can hold several notices and repeats of one, each reported; repeated rows report alike; an empty table gives an empty result.
+A notice has identifying words (its kind, its version), which must be among the words matched. So wherever a notice stands,
+the first of them, its anchor, stands: each occurrence of an anchor makes one candidate block for the templates it is the anchor
+of, wide enough for the whole template around it; text without an anchor can hold no notice, and nothing else is left out.
+A block is compressed alone and with each template that has all its identifying words there as a raw zstandard dictionary;
+templates are ranked by the share of their own size that they save. In that order they are held against the block word by
+word, which finds where the notice begins and ends and what differs in its wording, until one is confirmed: enough of its words in order, the
+identifying ones among them. Of confirmed notices that overlap, the one with most words stays. Work grows with the number of
+anchors, each a bounded block.
+
+Defined cases: null and empty texts hold nothing; texts of any length are searched whole; a document can hold several notices
+and repeats of one, each reported; repeated rows report alike; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import difflib
 import re
-from collections.abc import Iterator
+from collections import defaultdict
+from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 
 from pairlab.llm.common import begin, id_text
+from pairlab.llm.notices import CATALOGUE, Notice
 from pairlab.session import ship_package
 
-#: Short notices as their publishers word them.
-TEMPLATES = {
-    "GPL-3.0": "This work is licensed under the GNU General Public License, version 3.",
-    "GPL-3.0-or-later": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
-    "CC-BY-NC-4.0": "Licensed under CC BY-NC 4.0.",
-    "CC-BY-SA-4.0": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
-    "CC-BY-4.0": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
-    "MIT": "Released under the MIT License.",
-    "MIT-grant": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so.",
-    "Apache-2.0": "Licensed under the Apache License, Version 2.0.",
-    "Apache-2.0-header": "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at",
-    "BSD-clauses": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
-    "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at",
-}
-CUES = ("licen", "permission is hereby", "redistribut", "public license", "creative commons")
-LEAST_REDUCTION = 0.15
+LEAST_REDUCTION = 0.1
 LEAST_COVER = 0.8
-RANKED = 4
-WORD = re.compile(r"\w[\w.+-]*\w|\w")
+LEVEL = 12
+WORD = re.compile(r"\w(?:[\w.+]*\w)?")
+
+
+def words_of(text: str) -> list[tuple[str, int, int]]:
+    """Lower-cased words with their places; a version is one word, what hyphens join are several."""
+    return [(m.group().lower(), m.start(), m.end()) for m in WORD.finditer(text)]
+
+
+class Template:
+    def __init__(self, notice: Notice, plain: zstandard.ZstdCompressor):
+        self.name, self.keys = notice.name, tuple(k.lower() for k in notice.keys)
+        self.words = [w for w, _, _ in words_of(notice.text)]
+        missing = set(self.keys) - set(self.words)
+        if missing:
+            raise ValueError(f"{notice.name}: {missing} not in its wording")
+        text = " ".join(self.words).encode()
+        dictionary = zstandard.ZstdCompressionDict(text, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        dictionary.precompute_compress(level=LEVEL)
+        self.primed = zstandard.ZstdCompressor(dict_data=dictionary, write_content_size=False)
+        self.size = len(plain.compress(text))
+        self.slack = max(2, len(self.words) // 5)
+        self.anchors = [i for i, w in enumerate(self.words) if w == self.keys[0]]
+
+    def block(self, at: int, n: int) -> tuple[int, int]:
+        """Words around an anchor at ``at`` that can hold the template, wherever in it the anchor stands."""
+        return max(0, at - self.anchors[-1] - self.slack), min(n, at + len(self.words) - self.anchors[0] + self.slack)
+
+    def align(self, own: list[str]) -> tuple[int, int, float, list[str], list[str]] | None:
+        """Where the template's words stand in a block: begin, end, cover, words missing, words added."""
+        match = difflib.SequenceMatcher(None, own, self.words, autojunk=False)
+        runs = [m for m in match.get_matching_blocks() if m.size]
+        cover = sum(m.size for m in runs) / len(self.words)
+        if cover < LEAST_COVER or not set(self.keys) <= {w for m in runs for w in self.words[m.b : m.b + m.size]}:
+            return None
+        a, b = runs[0].a, runs[-1].a + runs[-1].size
+        if b - a > len(self.words) + 2 * self.slack:
+            return None
+        missing, added = [], []
+        for op, i1, i2, j1, j2 in match.get_opcodes():
+            if op != "equal":
+                missing += self.words[j1:j2]
+                added += own[max(a, i1) : min(b, i2)]
+        return a, b, cover, missing, added
 
 
 class Scanner:
-    def __init__(self, templates: dict[str, str] = TEMPLATES, cues: tuple[str, ...] = CUES):
-        self.cues = cues
-        self.templates = {k: [w.lower() for w in WORD.findall(v)] for k, v in templates.items()}
-        self.plain = zstandard.ZstdCompressor(level=19, write_content_size=False)
-        raw = zstandard.DICT_TYPE_RAWCONTENT
-        self.primed = {k: zstandard.ZstdCompressor(level=19, write_content_size=False, dict_data=zstandard.ZstdCompressionDict(v.lower().encode(), dict_type=raw)) for k, v in templates.items()}
-        self.sizes = {k: len(self.plain.compress(v.lower().encode())) for k, v in templates.items()}
-        self.reach = 2 * max(len(w) for w in self.templates.values())
-        self.any_cue = re.compile("|".join(map(re.escape, cues)), re.I)
-
-    def blocks(self, text: str) -> Iterator[tuple[int, list[re.Match]]]:
-        """Runs of words around the cues: as many to each side as the longest template could need."""
-        if not self.any_cue.search(text):
-            return
-        words = list(WORD.finditer(text))
-        spots = sorted(i for m in self.any_cue.finditer(text) for i in [self._word_at(words, m.start())])
-        lo = hi = -1
-        for i in spots:
-            if lo < 0:
-                lo, hi = max(0, i - self.reach), i + self.reach
-            elif i - self.reach > hi:
-                yield lo, words[lo:hi]
-                lo, hi = i - self.reach, i + self.reach
-            else:
-                hi = i + self.reach
-        if lo >= 0:
-            yield lo, words[lo:hi]
-
-    @staticmethod
-    def _word_at(words: list[re.Match], at: int) -> int:
-        lo, hi = 0, len(words)
-        while lo < hi:
-            mid = (lo + hi) // 2
-            if words[mid].end() <= at:
-                lo = mid + 1
-            else:
-                hi = mid
-        return min(lo, len(words) - 1)
-
-    def reductions(self, block: str) -> list[tuple[float, str]]:
-        """Bytes that each template saves on the block, as a share of the template's own compressed size."""
-        data = block.lower().encode()
+    def __init__(self, notices: Sequence[Notice] = CATALOGUE):
+        self.plain = zstandard.ZstdCompressor(level=LEVEL, write_content_size=False)
+        self.templates = [Template(n, self.plain) for n in notices]
+        self.by_anchor: dict[str, list[Template]] = defaultdict(list)
+        for t in self.templates:
+            self.by_anchor[t.keys[0]].append(t)
+        # a longer anchor first, as one can begin another
+        self.any_anchor = re.compile("|".join(re.escape(k) for k in sorted(self.by_anchor, key=lambda k: (-len(k), k))) or r"(?!)")
+
+    def ranked(self, own: list[str], templates: list[Template]) -> list[tuple[float, Template]]:
+        """Templates by the bytes that they save on the block, as a share of their own compressed size."""
+        data = " ".join(own).encode()
         alone = len(self.plain.compress(data))
-        return sorted((((alone - len(c.compress(data))) / self.sizes[k], k) for k, c in self.primed.items()), reverse=True)
+        return sorted((((alone - len(t.primed.compress(data))) / t.size, t) for t in templates), key=lambda r: (-r[0], -len(r[1].words), r[1].name))
 
     def scan(self, text: str) -> list[tuple[str, int, int, float, float, list[str], list[str]]]:
         """license, begin, end (code points), reduction, cover, words missing, words added; in text order."""
-        found = []
-        for _, words in self.blocks(text):
-            free = [(0, len(words))]
-            while free:
-                lo, hi = free.pop()
-                best = self._best(text, words[lo:hi])
-                if best is None:
-                    continue
-                name, a, b, reduction, cover, missing, added = best
-                found.append((name, words[lo + a].start(), words[lo + b - 1].end(), reduction, cover, missing, added))
-                free += [(lo, lo + a), (lo + b, hi)]
-        return sorted(found, key=lambda f: f[1:3])
-
-    def _best(self, text: str, words: list[re.Match]) -> tuple | None:
-        if not words or not self.any_cue.search(text, words[0].start(), words[-1].end()):
-            return None
-        own = [w.group().lower() for w in words]
-        spots = [i for i in range(len(own)) if self.any_cue.search(own[i])] or [len(own) // 2]
-        best = None
-        for i in spots:
-            # rank on the words close by: a short notice must not drown in its surroundings
-            near = text[words[max(0, i - 12)].start() : words[min(len(words), i + 13) - 1].end()]
-            for reduction, name in self.reductions(near)[:RANKED]:
+        if not self.any_anchor.search(text.lower()):
+            return []
+        words = words_of(text)
+        own = [w for w, _, _ in words]
+        found = {}
+        for at, w in enumerate(own):
+            if w in self.by_anchor:
+                for a, b, row in self._confirmed(own, at, self.by_anchor[w]):
+                    found.setdefault((a, b, row[0]), row)
+        chosen, taken = [], bytearray(len(own))
+        for (a, b, name), row in sorted(found.items(), key=lambda f: (-f[1][2] * f[1][-1], f[0])):
+            if not any(taken[a:b]):
+                taken[a:b] = b"\x01" * (b - a)
+                chosen.append((name, words[a][1], words[b - 1][2], *row[1:-1]))
+        return sorted(chosen, key=lambda c: c[1:3])
+
+    def _confirmed(self, own: list[str], at: int, templates: list[Template]) -> Iterator[tuple[int, int, tuple]]:
+        """The first template of the ranking that the block's wording confirms, for each size of block."""
+        possible = defaultdict(list)
+        for t in templates:
+            lo, hi = t.block(at, len(own))
+            if set(t.keys) <= set(own[lo:hi]):  # else it can't be confirmed
+                possible[lo, hi].append(t)
+        for (lo, hi), some in possible.items():
+            for reduction, t in self.ranked(own[lo:hi], some):
                 if reduction < LEAST_REDUCTION:
                     break
-                got = self._align(name, own)
-                if got and (best is None or (got[2] * len(self.templates[name]), reduction) > (best[4] * len(self.templates[best[0]]), best[3])):
-                    best = (name, got[0], got[1], reduction, got[2], got[3], got[4])
-        return best
-
-    def _align(self, name: str, own: list[str]) -> tuple[int, int, float, list[str], list[str]] | None:
-        """Where the template's words stand: the densest run that the longest match grows to."""
-        want = self.templates[name]
-        match = difflib.SequenceMatcher(None, own, want, autojunk=False)
-        core = match.find_longest_match(0, len(own), 0, len(want))
-        if not core.size:
-            return None
-        slack = max(2, len(want) // 5)
-        lo, hi = max(0, core.a - core.b - slack), min(len(own), core.a + len(want) - core.b + slack)
-        match.set_seq1(own[lo:hi])
-        runs = [m for m in match.get_matching_blocks() if m.size]
-        a, b = lo + runs[0].a, lo + runs[-1].a + runs[-1].size
-        cover = sum(m.size for m in runs) / len(want)
-        if cover < LEAST_COVER:
-            return None
-        missing, added = [], []
-        for op, i1, i2, j1, j2 in match.get_opcodes():
-            if op != "equal":
-                missing += want[j1:j2]
-                added += [w for k, w in enumerate(own[lo + i1 : lo + i2], lo + i1) if a <= k < b]
-        return a, b, cover, missing, added
+                got = t.align(own[lo:hi])
+                if got is not None and lo + got[0] <= at < lo + got[1]:
+                    yield lo + got[0], lo + got[1], (t.name, reduction, got[2], got[3], got[4], len(t.words))
+                    break
 
 
-_SCANNER: list[Scanner] = []
 FOUND = pa.schema(
     [("doc_id", pa.int64()), ("license", pa.string()), ("begin", pa.int64()), ("end", pa.int64()), ("reduction", pa.float64()), ("cover", pa.float64()), ("exact", pa.bool_()), ("missing", pa.list_(pa.string())), ("added", pa.list_(pa.string()))]
 )
 
 
-def scan_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row for each notice: doc_id, license, begin, end, reduction, cover, exact, missing, added."""
+def scan_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", notices: Sequence[Notice] = CATALOGUE) -> DataFrame:
+    """One row for each notice of the catalogue ``notices``: doc_id, license, begin, end, reduction, cover, exact, missing, added."""
     ship_package(docs.sparkSession)
+    own = tuple(notices)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin("licenses")
-        if not _SCANNER:
-            _SCANNER.append(Scanner())
+        scanner = Scanner(own)
         for b in batches:
             out = []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1)):
-                for name, lo, hi, reduction, cover, missing, added in _SCANNER[0].scan(text.as_py()):
+                for name, lo, hi, reduction, cover, missing, added in scanner.scan(text.as_py()):
                     out.append((doc_id, name, lo, hi, reduction, cover, not missing and not added, missing, added))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), FOUND)], schema=FOUND)
