@@ -68,9 +68,20 @@ def dale_chall_band(score: Column) -> Column:
     return F.when(score < 5, "4th grade or lower").when(score < 6, "5th to 6th grade").when(score < 7, "7th to 8th grade").when(score < 8, "9th to 10th grade").when(score < 9, "11th to 12th grade").otherwise("college")
 
 
-def pooled(df: DataFrame, by: str = "corpus") -> DataFrame:
-    """All measures over the pooled counts of each corpus."""
+def familiar_words(df: DataFrame, n: int = 3000) -> DataFrame:
+    """word: the ``n`` words that stand in most captions of everyday text, ties by the word: a list of the size of the
+    published one, for corpora whose vocabulary that doesn't fit."""
+    seen = df.select(F.explode(F.array_distinct(words("toks"))).alias("word"))
+    return seen.groupBy("word").agg(F.count(F.lit(1)).alias("captions")).orderBy(F.col("captions").desc(), "word").limit(n).select("word")
+
+
+def pooled(df: DataFrame, by: str = "corpus", familiar: DataFrame | None = None) -> DataFrame:
+    """All measures over the pooled counts of each corpus; ``familiar`` (word) is joined by words, so it can have any size."""
     sums = counts(df).groupBy(by).agg(*[F.sum(c).alias(c) for c in ("n_words", "n_sent", "n_syll", "n_mono", "n_unfamiliar")], F.sum(F.length("caption")).alias("chars"))
+    if familiar is not None:
+        said = df.select(by, F.explode(words("toks")).alias("word")).groupBy(by, "word").agg(F.count(F.lit(1)).alias("n"))
+        odd = said.join(familiar.select("word").distinct(), "word", "left_anti").groupBy(by).agg(F.sum("n").alias("n_unfamiliar"))
+        sums = sums.drop("n_unfamiliar").join(odd, by, "left").fillna(0, ["n_unfamiliar"])
     out = sums.withColumns({"fk": fk_grade(), "ease": reading_ease(), "simplified": simplified_ease(), "dc": dale_chall()})
     return out.withColumns({"fk_band": band(F.col("fk")), "dc_band": dale_chall_band(F.col("dc"))})
 

@@ -394,24 +394,27 @@ def corpus_compare(spark, sf_dir):
     return P.compare(three_corpora(spark, sf_dir), "W")
 
 
-BUDGET = 8_000
+BUDGET, TOLERANCE, FAMILIAR = 1_000_000, 0.001, 3_000
 
 
-def _budget(spark, sf_dir):
+def _three(spark, sf_dir):
     both = None
     for name, df in three_corpora(spark, sf_dir, A.structure).items():
         part = df.select(F.lit(name).alias("corpus"), "row_id", "caption", "toks", "n_sent")
         both = part if both is None else both.unionByName(part)
-    # read three times by the sampler: annotated once, then a table
-    return SA.char_budget(durable(both, "three_corpora"), BUDGET)
+    # read several times by the sampler: annotated once, then a table
+    return durable(both, "three_corpora")
 
 
-SAMPLED = f"""WITH {_three_sql('row_id, caption, toks, n_sent')}, sampled AS (SELECT * FROM three QUALIFY sum(len(caption)) OVER (PARTITION BY corpus ORDER BY {DRAW}, row_id ROWS UNBOUNDED PRECEDING) <= {BUDGET})"""
+_BUDGET = f"SELECT least({BUDGET}, min(n)) FROM (SELECT sum(len(caption)) AS n FROM three GROUP BY corpus)"
+SAMPLED = f"""WITH {_three_sql('row_id, caption, toks, n_sent')}, {SA.char_budget_sql('three', _BUDGET, DRAW)}"""
 
 
 @query("char_budget", f"{SAMPLED} SELECT corpus, row_id, len(caption) AS chars FROM sampled")
 def char_budget(spark, sf_dir):
-    return _budget(spark, sf_dir).select("corpus", "row_id", F.length("caption").cast("long").alias("chars"))
+    """Samples of 10^6 characters, or as many as the smallest corpus has."""
+    three = _three(spark, sf_dir)
+    return SA.char_budget(three, SA.equal_budget(three, BUDGET)).select("corpus", "row_id", F.length("caption").cast("long").alias("chars"))
 
 
 _COUNTED = f"{STRUCTURED}, counted AS ({R.counts_sql('structured')})"
@@ -425,14 +428,24 @@ _BAND = "CASE WHEN fk < 4 THEN 'below 4th grade' WHEN fk < 7 THEN '4th to 6th gr
 _DC_BAND = "CASE WHEN dc < 5 THEN '4th grade or lower' WHEN dc < 6 THEN '5th to 6th grade' WHEN dc < 7 THEN '7th to 8th grade' WHEN dc < 8 THEN '9th to 10th grade' WHEN dc < 9 THEN '11th to 12th grade' ELSE 'college' END"
 
 
+_EVERYDAY = f"said AS (SELECT DISTINCT corpus, row_id, lower(t) AS word FROM (SELECT corpus, row_id, unnest(toks) AS t FROM three WHERE corpus <> 'W') WHERE regexp_matches(t, '^\\p{{L}}')), familiar AS (SELECT word FROM said GROUP BY word ORDER BY count(*) DESC, word LIMIT {FAMILIAR})"
+_ODD = "odd AS (SELECT corpus, count(*) FILTER (WHERE lower(t) NOT IN (SELECT word FROM familiar)) AS n_odd FROM (SELECT corpus, unnest(toks) AS t FROM sampled) WHERE regexp_matches(t, '^\\p{L}') GROUP BY corpus)"
+
+
 @query(
     "readability_compare",
-    f"{SAMPLED}, counted AS ({R.counts_sql('sampled')}), p AS (SELECT corpus, {_SUMS}, CAST(sum(len(caption)) AS BIGINT) AS chars FROM counted GROUP BY corpus), q AS (SELECT corpus, chars, n_words, {R.SQL['fk']} AS fk, {R.SQL['ease']} AS ease, {R.SQL['simplified']} AS simplified, {R.SQL['dc']} AS dc FROM p) "
-    f"SELECT corpus, chars, n_words, round(fk, 6) AS fk, round(ease, 6) AS ease, round(simplified, 6) AS simplified, round(dc, 6) AS dc, {_BAND} AS fk_band, {_DC_BAND} AS dc_band FROM q",
+    f"{SAMPLED}, {_EVERYDAY}, {_ODD}, counted AS ({R.counts_sql('sampled')}), p AS (SELECT corpus, {_SUMS.replace('CAST(sum(n_unfamiliar) AS BIGINT)', 'CAST(any_value(n_odd) AS BIGINT)')}, CAST(sum(len(caption)) AS BIGINT) AS chars FROM counted JOIN odd USING (corpus) GROUP BY corpus), "
+    f"q AS (SELECT corpus, chars, n_words, {R.SQL['fk']} AS fk, {R.SQL['ease']} AS ease, {R.SQL['simplified']} AS simplified, {R.SQL['dc']} AS dc FROM p) "
+    f"SELECT corpus, chars, n_words, round(fk, 6) AS fk, round(ease, 6) AS ease, round(simplified, 6) AS simplified, round(dc, 6) AS dc, {_BAND} AS fk_band, {_DC_BAND} AS dc_band, abs(chars - ({_BUDGET})) <= {TOLERANCE} * ({_BUDGET}) AS within FROM q",
 )
 def readability_compare(spark, sf_dir):
-    out = R.pooled(_budget(spark, sf_dir))
-    return out.select("corpus", "chars", "n_words", *[F.round(c, 6).alias(c) for c in ("fk", "ease", "simplified", "dc")], "fk_band", "dc_band")
+    """Both scores over samples of equal characters; familiar are the words that most everyday captions (C and F) use."""
+    three = _three(spark, sf_dir)
+    budget = SA.equal_budget(three, BUDGET)
+    sample = durable(SA.char_budget(three, budget), "sample")
+    familiar = R.familiar_words(three.where("corpus <> 'W'"), FAMILIAR)
+    out = R.pooled(sample, familiar=familiar).join(SA.within_tolerance(sample, budget, TOLERANCE).select("corpus", "within"), "corpus")
+    return out.select("corpus", "chars", "n_words", *[F.round(c, 6).alias(c) for c in ("fk", "ease", "simplified", "dc")], "fk_band", "dc_band", "within")
 
 
 @query("corpus_build", f"{CORPUS} SELECT row_id, media_id, caption, CAST(n_tok AS INTEGER) AS n_tok, CASE WHEN row_number() OVER (ORDER BY {DRAW}, row_id) <= {N_TEST} THEN 'test' ELSE 'train' END AS split FROM corpus")

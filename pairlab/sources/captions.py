@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 SOURCE_SCHEMA = StructType([StructField("row_id", LongType()), StructField("media_id", StringType()), StructField("caption", StringType())])
-LINES_PER_DOC = 100_000
+LINES_PER_DOC, TURNS = 1 << 24, 1 << 16  # places that a document's or a conversation's row ids have
 COLUMNS = ["row_id", "media_id", "caption", "lang", "source"]
 UNITS = ("line", "doc", "page", "benchmark", "turn", "catalog")
 
@@ -19,6 +19,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def row_id(key: str, number: str | None = None, places: int = LINES_PER_DOC):
+    """A row id that no other key has; numbers past the places, and keys too large for them, are errors."""
+    at = F.col(key).cast("long") * places
+    if number is None:
+        return at.alias("row_id")
+    n = F.col(number).cast("long")
+    return (at + F.when(n.between(0, places - 1), n).otherwise(F.raise_error(F.lit(f"{number} has more than {places} values for a key")).cast("long"))).alias("row_id")
+
+
 def spread(df: DataFrame) -> DataFrame:
     """Rows of a table with too few files or row groups to fill the cluster, dealt out once; larger tables stay as they lie."""
     cores = df.sparkSession.sparkContext.defaultParallelism
@@ -45,22 +54,22 @@ def captions(spark: SparkSession, sf_dir: str, unit: str = "line") -> DataFrame:
     if unit in ("line", "doc"):
         docs = spread(table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"))
         if unit == "doc":
-            return docs.where(F.trim("text") != "").select((F.col("doc_id") * LINES_PER_DOC).alias("row_id"), F.col("doc_id").alias("media_id"), F.trim("text").alias("caption"), "lang", "source")
+            return docs.where(F.trim("text") != "").select(row_id("doc_id"), F.col("doc_id").alias("media_id"), F.trim("text").alias("caption"), "lang", "source")
         lines = docs.select("doc_id", "lang", "source", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
         lines = lines.withColumn("caption", F.trim("line")).where("caption <> ''")
-        return lines.select((F.col("doc_id") * LINES_PER_DOC + F.col("line_no")).alias("row_id"), F.col("doc_id").alias("media_id"), "caption", "lang", "source")
+        return lines.select(row_id("doc_id", "line_no"), F.col("doc_id").alias("media_id"), "caption", "lang", "source")
     no_lang = [F.lit(None).cast("string").alias("lang"), F.lit(unit).alias("source")]
     if unit == "benchmark":
         rows = table(spark, sf_dir, "benchmark").where(F.trim("text") != "")
         return rows.select(F.col("item_id").alias("row_id"), F.col("item_id").alias("media_id"), F.trim("text").alias("caption"), *no_lang)
     if unit == "turn":
         rows = table(spark, sf_dir, "conversations").where(F.trim("text") != "")
-        return rows.select((F.col("conv_id") * 1000 + F.col("turn")).alias("row_id"), F.col("conv_id").alias("media_id"), F.trim("text").alias("caption"), *no_lang)
+        return rows.select(row_id("conv_id", "turn", TURNS), F.col("conv_id").alias("media_id"), F.trim("text").alias("caption"), *no_lang)
     if unit == "page":
         pages = table(spark, sf_dir, "pages")
         texts = F.concat(F.regexp_extract_all("html", F.lit("<title>([^<]*)</title>"), F.lit(1)), F.regexp_extract_all("html", F.lit("<p>([^<]*)</p>"), F.lit(1)))
         rows = pages.select("page_id", F.posexplode(texts).alias("n", "raw")).withColumn("caption", F.trim("raw")).where("caption <> ''")
-        return rows.select((F.col("page_id") * LINES_PER_DOC + F.col("n")).alias("row_id"), F.col("page_id").alias("media_id"), "caption", *no_lang)
+        return rows.select(row_id("page_id", "n"), F.col("page_id").alias("media_id"), "caption", *no_lang)
     if unit == "catalog":
         # name-heavy captions: part of a supplier in a nation, bought by a customer of the same rank
         part, supplier = table(spark, sf_dir, "part"), table(spark, sf_dir, "supplier")
@@ -84,7 +93,7 @@ def captions_sql(unit: str = "line") -> str:
     if unit == "benchmark":
         return f"SELECT item_id AS row_id, item_id AS media_id, trim(text) AS caption, {none}, 'benchmark' AS source FROM benchmark WHERE trim(text) <> ''"
     if unit == "turn":
-        return f"SELECT conv_id * 1000 + turn AS row_id, conv_id AS media_id, trim(text) AS caption, {none}, 'turn' AS source FROM conversations WHERE trim(text) <> ''"
+        return f"SELECT conv_id * {TURNS} + turn AS row_id, conv_id AS media_id, trim(text) AS caption, {none}, 'turn' AS source FROM conversations WHERE trim(text) <> ''"
     if unit == "page":
         return f"""SELECT page_id * {LINES_PER_DOC} + (i - 1) AS row_id, page_id AS media_id, trim(part) AS caption, {none}, 'page' AS source
             FROM (SELECT page_id, unnest(l) AS part, unnest(range(1, len(l) + 1)) AS i FROM (SELECT page_id, list_concat(regexp_extract_all(html, '<title>([^<]*)</title>', 1), regexp_extract_all(html, '<p>([^<]*)</p>', 1)) AS l FROM pages))

@@ -45,6 +45,26 @@ def test_char_budget_paths_agree(spark):
     assert SA.char_budget(even, 10**9).count() == 2000
 
 
+def test_char_budget_is_filled_within_tolerance(spark):
+    rows = [(i, c, "x" * n) for c, k in (("W", 3000), ("C", 90), ("F", 900)) for i, n in enumerate((37 * j * j + 11 * j) % 400 + 1 for j in range(k))]
+    df = spark.createDataFrame(rows, "row_id long, corpus string, caption string")
+    budget = SA.equal_budget(df)
+    assert budget == min(sum(len(t) for _, c, t in rows if c == k) for k in "WCF")
+    for t in (True, False):
+        sample = SA.char_budget(df, budget, two_level=t)
+        assert sample.columns == df.columns and sample.distinct().count() == sample.count()
+        assert [r.within for r in SA.within_tolerance(sample, budget).collect()] == [True] * 3
+    assert SA.equal_budget(df.where("row_id < 0")) == 1_000_000 and SA.char_budget(df.where("row_id < 0")).count() == 0
+
+
+def test_familiar_words_are_joined(spark):
+    df = spark.createDataFrame([(1, "C", "the cat", ["the", "cat", "."], 1), (2, "C", "The dog", ["The", "dog"], 1), (3, "W", "a quay", ["a", "quay"], 1)], "row_id long, corpus string, caption string, toks array<string>, n_sent int")
+    words = R.familiar_words(df.where("corpus = 'C'"), 2)
+    assert [r.word for r in words.collect()] == ["the", "cat"]
+    got = {r.corpus: r.n_unfamiliar for r in R.pooled(df, familiar=words).collect()}
+    assert got == {"C": 1, "W": 2}
+
+
 def test_cosines(spark):
     for a, b, want in (([1.0, 2.0], [2.0, 1.0], 0.8), ([1.0, 0.0], [0.0, 1.0], 0.0), ([3.0, 4.0], [3.0, 4.0], 1.0)):
         assert value(spark, AL.cosine("a", "b"), a=a, b=b) == pytest.approx(want)

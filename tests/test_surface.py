@@ -60,7 +60,7 @@ def test_near_duplicates_verify(spark):
     base = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon phi chi psi omega"
     rows = [(1, base), (2, base + " end"), (3, base[::-1]), (4, "short one"), (5, base)]
     df = spark.createDataFrame(rows, "row_id long, caption string")
-    assert {(r.row_id, r.near_id) for r in D.near(df, 0.8).collect()} == {(2, 1)}
+    assert {(r.row_id, r.class_id) for r in D.near(df, 0.8).collect()} == {(1, 1), (2, 1), (3, 3), (4, 4), (5, 1)}
 
 
 def test_multiplicity_counts(spark):
