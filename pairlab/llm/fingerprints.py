@@ -4,7 +4,7 @@ A text's canonical form is NFKC with case folded and runs of white space squeeze
 fingerprint is the 128-bit XXH3 of that form in hexadecimal. Documents are grouped by
 fingerprint, and inside a group the canonical bytes themselves are compared, as the smallest and
 the largest of the bucket, which partial aggregation finds without gathering it anywhere. A
-bucket of unlike bytes would get fingerprints lengthened by SHA-256 of the bytes; so equal
+bucket of unlike bytes has all fingerprints, edited texts' too, lengthened by SHA-256 of the bytes; so equal
 fingerprints mean equal bytes.
 
 Defined cases: null texts are empty; equal texts have equal fingerprints and likeness 1, unlike canonical forms 0;
@@ -21,10 +21,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import begin, durable, id_text, partitions
+from pairlab.llm.common import begin, discard, durable, id_text, partitions
 from pairlab.session import ship_package
 
 FLAG_BITS = 20
@@ -38,8 +38,8 @@ def canonical(text: str) -> bytes:
     return " ".join(text.split()).encode()
 
 
-def digest(form: bytes) -> str:
-    return xxhash.xxh3_128_hexdigest(form)
+def digest(form: bytes, long: bool = False) -> str:
+    return xxhash.xxh3_128_hexdigest(form) + (hashlib.sha256(form).hexdigest() if long else "")
 
 
 SCHEMA = pa.schema(
@@ -57,14 +57,14 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - k] + following[:k]
 
 
-def _pair(text: str, form: bytes, following: str, next_form: bytes) -> tuple[str, str, float, float]:
+def _pair(text: str, form: bytes, following: str, next_form: bytes, long: bool) -> tuple[str, str, float, float]:
     changed = edited(text, following)
     own = canonical(changed)
     # likeness of exact digests: equal digests, confirmed on the bytes
-    return hashlib.sha256(changed.encode()).hexdigest(), digest(own), float(own == form), float(next_form == form)
+    return hashlib.sha256(changed.encode()).hexdigest(), digest(own, long), float(own == form), float(next_form == form)
 
 
-def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _walk(batches: Iterator[pa.RecordBatch], long: bool) -> Iterator[pa.RecordBatch]:
     """Rows in descending order of id within one range of ids; the last row, whose next one lies
     in another range, and the first, which is the next one of another, leave with their texts."""
     from pyspark import TaskContext
@@ -84,8 +84,8 @@ def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             form = canonical(text)
             if held is not None:
                 i, t, f = held
-                sha, e, ne, nn = _pair(t, f, text, form)
-                out.append((i, len(t), sha, digest(f), e, ne, nn, FIRST if first else 0, part, t if first else None))
+                sha, e, ne, nn = _pair(t, f, text, form, long)
+                out.append((i, len(t), sha, digest(f, long), e, ne, nn, FIRST if first else 0, part, t if first else None))
                 first = False
                 if len(out) >= 2000:
                     yield emit(out)
@@ -93,7 +93,7 @@ def _walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             held = (doc_id, text, form)
     if held is not None:
         i, t, f = held
-        out.append((i, len(t), None, digest(f), None, None, None, LAST | (FIRST if first else 0), part, t))
+        out.append((i, len(t), None, digest(f, long), None, None, None, LAST | (FIRST if first else 0), part, t))
         yield emit(out)
 
 
@@ -129,46 +129,38 @@ def _confirm(docs: DataFrame, rows: DataFrame) -> DataFrame:
 
 def fingerprint_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: fingerprints of it and of its edited text, and likenesses."""
-    spark = docs.sparkSession
-    ship_package(spark)
+    ship_package(docs.sparkSession)
     docs = id_text(docs, id_col, text_col)
-    order = [F.col("doc_id").desc_nulls_last(), F.col("text").desc()]
-    ranged = docs.repartitionByRange(partitions(spark), F.col("doc_id").desc_nulls_last()).sortWithinPartitions(*order)
-    rows = durable(ranged.mapInArrow(_walk, DDL), "rows")
+    rows = durable(_rows(docs, False), "rows")
+    if not _confirm(docs, rows).isEmpty():  # a collision of 128 bits: all fingerprints are lengthened by SHA-256 of the bytes
+        discard(rows)
+        rows = durable(_rows(docs, True), "rows")
     inner = rows.where(f"edge & {LAST} = 0").drop("edge", "part", "text")
-    # the ends of the ranges, two rows of each partition
-    edges = rows.where("edge <> 0").withColumn("empty", F.lit(0))
-    w = Window.partitionBy("empty").orderBy("part", "edge")
-    span = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    edges = edges.withColumn("following", F.coalesce(F.lead("text").over(w), F.first("text").over(span))).where(f"edge & {LAST} <> 0")
+    # the ends of the ranges, two rows of each partition: which range follows which is told without their texts
+    parts = sorted(r["part"] for r in rows.where(f"edge & {LAST} <> 0").select("part").collect())  # a number for each partition
+    after = docs.sparkSession.createDataFrame(list(zip(parts, parts[1:] + parts[:1])), "part int, next int")
+    first = rows.where(f"edge & {FIRST} <> 0").select(F.col("part").alias("next"), F.col("text").alias("following"))
+    edges = rows.where(f"edge & {LAST} <> 0").join(F.broadcast(after), "part").join(first, "next")
+    is_long = F.length("fingerprint") > 32
 
     def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out = []
             for r in b.to_pylist():
-                form, after = canonical(r["text"]), canonical(r["following"])
-                out.append((r["doc_id"], r["n_chars"], *(x := _pair(r["text"], form, r["following"], after))[:1], r["fingerprint"], *x[1:]))
+                sha, *x = _pair(r["text"], canonical(r["text"]), r["following"], canonical(r["following"]), r["is_long"])
+                out.append((r["doc_id"], r["n_chars"], sha, r["fingerprint"], *x))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), list(SCHEMA)[:7])], schema=pa.schema(list(SCHEMA)[:7]))
 
-    ends = edges.mapInArrow(close, ", ".join(DDL.split(", ")[:7]))
-    found = inner.unionByName(ends)
-    # a collision of 128 bits: the fingerprint is lengthened by a digest of the bytes
-    clash = durable(_confirm(docs, rows), "clash")
-    if clash.isEmpty():
-        return found
-    return _lengthen(docs, found, clash)
+    ends = edges.select("doc_id", "n_chars", "fingerprint", "text", "following", is_long.alias("is_long")).mapInArrow(close, ", ".join(DDL.split(", ")[:7]))
+    return inner.unionByName(ends)
 
 
-def _lengthen(docs: DataFrame, found: DataFrame, clash: DataFrame) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            forms = [canonical(t.as_py()) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([digest(f) + hashlib.sha256(f).hexdigest() for f in forms], pa.string())], names=["doc_id", "long"])
-
-    long = docs.mapInArrow(run, "doc_id long, long string").withColumn("fingerprint", F.substring("long", 1, 32)).join(clash, "fingerprint", "left_semi")
-    long = long.groupBy("doc_id", "fingerprint").agg(F.min("long").alias("long"))
-    return found.join(long, ["doc_id", "fingerprint"], "left").withColumn("fingerprint", F.coalesce("long", "fingerprint")).select(*found.columns)
+def _rows(docs: DataFrame, long: bool) -> DataFrame:
+    """The documents in descending order, each with its next one's share, range by range."""
+    order = [F.col("doc_id").desc_nulls_last(), F.col("text").desc()]
+    ranged = docs.repartitionByRange(partitions(docs.sparkSession), F.col("doc_id").desc_nulls_last()).sortWithinPartitions(*order)
+    return ranged.mapInArrow(lambda batches: _walk(batches, long), DDL)
 
 
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

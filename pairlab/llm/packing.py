@@ -25,14 +25,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pairlab.llm.common import begin, cached, durable, id_text, partitions
+from pairlab.llm.common import begin, cached, durable, id_text, partitions, trim
 from pairlab.session import ship_package
 
 LENGTH = 4096
 END = 2
 DIMENSIONS = 3
 BITS = 10
-CACHE = 600_000
+CACHE = 200_000
+DOCS_AT_ONCE = 500
 #: Where a space can go in without a change of ids: the pre-tokenizer parts a letter or digit from a mark anyway.
 PARTING = re.compile(r"(?<=[^\W_])(?=[^\w\s]|_)")
 #: Class of each Latin-1 character: a letter or digit, white space, or a mark.
@@ -46,26 +47,40 @@ class WordTokens:
     """Ids of a vocabulary file whose pre-tokenizer drops white space, by blank-separated pieces."""
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tokenizer, self.bare = Tokenizer.from_file(path), Tokenizer.from_file(path)
-        for t in (self.tokenizer, self.bare):
-            t.no_truncation()
-            t.no_padding()
-        self.bare.normalizer = None  # for pieces that normalisation wouldn't change
-        self.code = "H" if self.tokenizer.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "I"
+        self.path, self.whole = path, None
+        self.bare = self._load()
+        self.normalizer = self.bare.normalizer
+        self.bare.normalizer = None  # pieces come to it as normalisation leaves them
+        self.code = "H" if self.bare.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "I"
         self.dtype = "<u2" if self.code == "H" else "<u4"
         self.known: dict[str, bytes] = {}
         self.end = array(self.code, [END]).tobytes()
 
-    def _learn(self, pieces: set[str], by) -> None:
+    def _load(self):
+        from tokenizers import Tokenizer
+
+        t = Tokenizer.from_file(self.path)
+        t.no_truncation()
+        t.no_padding()
+        return t
+
+    def _as_it_stands(self, text: str) -> bytes:
+        """Ids of a text that can hold special tokens or odd white space, by the vocabulary file as it is."""
+        if self.whole is None:
+            self.whole = self._load()
+        return array(self.code, self.whole.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def _learn(self, pieces: set[str]) -> None:
+        """Ids of pieces that normalisation wouldn't change."""
         new = list(pieces.difference(self.known))
         if len(self.known) + len(new) > CACHE:
             self.known.clear()
             new = list(pieces)
         code, known = self.code, self.known
-        for p, e in zip(new, by.encode_batch_fast(new, add_special_tokens=False)):
-            known[p] = array(code, e.ids).tobytes()
+        for lo in range(0, len(new), 20_000):
+            part = new[lo : lo + 20_000]
+            for p, e in zip(part, self.bare.encode_batch_fast(part, add_special_tokens=False)):
+                known[p] = array(code, e.ids).tobytes()
 
     @staticmethod
     def _plain(t: str) -> str | None:
@@ -91,11 +106,11 @@ class WordTokens:
             if (p := self._plain(t)) is not None:
                 plain[0].append(i)
                 plain[1].append(p)
-            elif any(c in t for c in ODD_WHITE):
-                out[i] = array(self.code, self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() + self.end
+            elif "<|" in t or any(c in t for c in ODD_WHITE):
+                out[i] = self._as_it_stands(t) + self.end
             else:
-                pieces = t.split()
-                self._learn(set(pieces), self.tokenizer)
+                pieces = (self.normalizer.normalize_str(t) if self.normalizer is not None else t).split()
+                self._learn(set(pieces))
                 known = self.known
                 out[i] = b"".join([known[p] for p in pieces]) + self.end
         if plain[0]:
@@ -103,7 +118,7 @@ class WordTokens:
             lists = pc.ascii_split_whitespace(pa.array(plain[1], pa.large_string()))
             coded = lists.flatten().dictionary_encode()
             differ = coded.dictionary.to_pylist()
-            self._learn(set(differ), self.bare)
+            self._learn(set(differ))
             ids = [self.known[p] for p in differ]
             pool = np.frombuffer(b"".join(ids), dtype=self.dtype)
             sizes = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids)) // pool.itemsize
@@ -170,8 +185,8 @@ def tokenised(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col
         begin("packing")
         encode, rows = tokens(vocabulary), directions()
         for b in batches:
-            for lo in range(0, b.num_rows, 1500):
-                part = b.slice(lo, 1500)
+            for lo in range(0, b.num_rows, DOCS_AT_ONCE):
+                part = b.slice(lo, DOCS_AT_ONCE)
                 n, xs, ids = [], [], []
                 for raw in encode(part.column(1).to_pylist()):
                     a = np.frombuffer(raw, dtype=encode.dtype)
@@ -179,6 +194,7 @@ def tokenised(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col
                     xs.append(rows[a & 0xFFFF].mean(axis=0, dtype=np.float64).tolist())
                     ids.append(raw)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(xs, pa.list_(pa.float64())), pa.array(ids, pa.binary())], names=["doc_id", "n", "x", "ids"])
+        trim()
 
     rows = id_text(docs, id_col, text_col).withColumn("doc_id", F.coalesce("doc_id", F.lit(NULL_ID)))
     return rows.mapInArrow(run, "doc_id long, n long, x array<double>, ids binary")
@@ -217,6 +233,7 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, id_col: str = "
     n_parts = partitions(spark)
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("places")  # the vocabulary goes: all ids are known
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array(keys(b.column(2))), b.column(0), b.column(1)], names=["key", "doc_id", "n"])
 
@@ -246,6 +263,7 @@ def pack(docs: DataFrame, vocabulary: str, length: int = LENGTH, id_col: str = "
 
     # 2: the ids move to their range once, in order
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("places")
         # places compare as pairs; equal keys over several ranges fall to the search among their ids
         lo_of = np.searchsorted(cut_keys, cut_keys, "left")
         for b in batches:

@@ -9,8 +9,8 @@ in numpy is fitted on a bounded sample of labelled rows and its temperature on a
 of that sample. Every count behind the vectors covers all documents, and every whole text is scored.
 
 Defined cases: null and blank texts are scored like any text, from pooled zeros; with no usable labels, or
-labels of one class only, the score is that class's smoothed share; repeated documents are scored alike;
-repeated labels each count; null doc_id rows are scored and never learned from; an empty table gives an empty result.
+labels of one class only, the score is that class's smoothed share; repeated documents are scored alike, and of several texts
+of one labelled id one is learned from; repeated labels each count; null doc_id rows are scored and never learned from; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -266,15 +266,18 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> tuple[np.nd
     vectors = context_vectors(docs)
     chosen = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality"))
     chosen = chosen.where("doc_id IS NOT NULL AND quality IN (0, 1)").where(fold_of("doc_id") != 0)
-    chosen = durable(chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample), "chosen")
+    chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample)
+    chosen = durable(chosen.groupBy("doc_id", "quality").agg(F.count(F.lit(1)).cast("int").alias("times")), "chosen")
     learned = docs.join(F.broadcast(chosen), "doc_id").withColumn("held", fold_of("doc_id") == 1)  # at most ``sample`` rows
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             x = pool(b.column(0).to_pylist(), vectors)
-            yield pa.RecordBatch.from_arrays([b.column(1), b.column(2), b.column(3), pa.array([r.tobytes() for r in x], pa.binary())], names=["doc_id", "quality", "held", "x"])
+            yield pa.RecordBatch.from_arrays([*b.columns[1:], pa.array([r.tobytes() for r in x], pa.binary())], names=["doc_id", "quality", "times", "held", "x"])
 
-    rows = learned.select("text", "doc_id", "quality", "held").mapInArrow(per_task(run), "doc_id long, quality int, held boolean, x binary").collect()
+    rows = learned.select("text", "doc_id", "quality", "times", "held").mapInArrow(per_task(run), "doc_id long, quality int, times int, held boolean, x binary")
+    # one text for each labelled id, however often the id repeats: no more rows than the sample
+    rows = [r for r in rows.groupBy("doc_id", "quality", "times", "held").agg(F.min("x").alias("x")).collect() for _ in range(r["times"])]
     rows.sort(key=lambda r: (r["doc_id"], r["quality"], r["x"]))
     x = np.array([np.frombuffer(r["x"], dtype=np.float32) for r in rows]).reshape(len(rows), 4 * DIMENSIONS + 2)
     return vectors, train(x, np.array([r["quality"] for r in rows], dtype=np.int64), np.array([r["held"] for r in rows], dtype=bool))

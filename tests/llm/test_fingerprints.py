@@ -1,7 +1,6 @@
 import hashlib
 
 from pairlab.llm import fingerprints, queries
-from pairlab.llm.common import id_text
 
 
 def brute(docs):
@@ -40,6 +39,8 @@ def test_canonical_form():
 def test_groups_and_a_forced_collision(spark, odd_docs, monkeypatch):
     got = {r.doc_id: (r.class_id, r.copies) for r in fingerprints.exact_groups(odd_docs.where("doc_id IS NOT NULL")).collect()}
     assert got[6] == (1, 2) and got[5] == (5, 2) and got[2] == (2, 1) and got[4] == (3, 3)
-    clash = fingerprints._lengthen(id_text(odd_docs), fingerprints.fingerprint_documents(odd_docs), spark.createDataFrame([(fingerprints.digest(b""),)], "fingerprint string"))
-    long = {r.fingerprint for r in clash.collect() if r.doc_id in (3, 4, 7)}
-    assert long == {fingerprints.digest(b"") + hashlib.sha256(b"").hexdigest()}
+    short = as_rows(fingerprints.fingerprint_documents(odd_docs))
+    monkeypatch.setattr(fingerprints, "_confirm", lambda docs, rows: spark.range(1))  # as if two forms had one digest
+    long = as_rows(fingerprints.fingerprint_documents(odd_docs))
+    assert [(*r[:3], r[3][:32], r[4][:32], *r[5:]) for r in long] == short and {len(x) for r in long for x in r[3:5]} == {96}
+    assert {r[3] for r in long if r[1] == 0} == {fingerprints.digest(b"") + hashlib.sha256(b"").hexdigest()}

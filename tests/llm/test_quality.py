@@ -37,3 +37,46 @@ def test_temperature_does_not_change_the_order():
     net = quality.train(x, y, np.arange(600) % 4 == 0)
     s = net.score(x)
     assert np.mean(s[y == 1]) > np.mean(s[y == 0]) and 0.25 <= net.temperature <= 8
+
+
+def test_brute_force_of_the_whole_method(spark, tiny, rows):
+    """Scores of the query against the same method in one process: counts by loops, pooling by plain means."""
+    docs, labels = rows("documents"), rows("labels")
+    index, total = quality.index_vectors(), np.zeros((quality.BUCKETS, quality.DIMENSIONS))
+    code = {}
+
+    def codes(text):
+        out = [code.get(c) or code.setdefault(c, divmod(quality._code(c), quality.SHAPES)) for c in (text or "").split()]
+        return [w for w, _ in out], [s for _, s in out]
+
+    for d in docs:
+        w, s = codes(d["text"])
+        pairs = [*zip(w, w[1:]), *zip(w, w[2:]), *zip(w, s), *zip(s, s[1:])]
+        for a, b in pairs:
+            total[a] += index[b]
+            total[b] += index[a]
+    norm = np.linalg.norm(total, axis=1, keepdims=True)
+    vectors = (total / np.where(norm > 0, norm, 1)).astype(np.float32)
+
+    def features(text):
+        w, s = codes(text)
+        if not w:
+            return [0.0] * (4 * quality.DIMENSIONS) + [0.0, 1.0]
+        a, b = vectors[w].astype(np.float64), vectors[s].astype(np.float64)
+        means = [a.sum(0), b.sum(0), (a[:-1] * a[1:]).sum(0), (b[:-1] * b[1:]).sum(0)]
+        return [*np.concatenate(means) / len(w), np.log1p(len(w)) / 10, 1.0]
+
+    x = {d["doc_id"]: features(d["text"]) for d in docs}
+    fold = lambda i: zlib.crc32(str(i).encode()) % quality.FOLDS
+    learned = sorted((r["doc_id"], r["quality"]) for r in labels if fold(r["doc_id"]) and r["doc_id"] in x)
+    net = quality.train(np.array([x[i] for i, _ in learned], dtype=np.float32), np.array([y for _, y in learned]), np.array([fold(i) == 1 for i, _ in learned]))
+    got = {r.doc_id: r for r in queries.QUERIES["op1_quality"](spark, tiny).collect()}
+    want = dict(zip(x, net.score(np.array(list(x.values()), dtype=np.float32))))
+    assert set(got) == set(want)
+    assert all(abs(got[i].score - s) < 1e-3 and (got[i].predicted == int(s >= 0.3) or abs(s - 0.3) < 1e-3) for i, s in want.items())
+
+
+def test_repeated_documents_do_not_widen_the_sample(spark):
+    docs = spark.createDataFrame([(1, "good plain words here", "x")] * 50 + [(2, "BAD BAD BAD!!!", "x"), (1, "another text of one", "x")], "doc_id long, text string, times string")
+    labels = spark.createDataFrame([(1, 1), (2, 0), (2, 0)], "doc_id long, quality int")
+    assert quality.classify(docs, labels).count() == 52
