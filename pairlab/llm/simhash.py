@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
 from pairlab.llm.common import begin, discard, durable, id_text, partitions
+from pairlab.operators.graph import components, dealt, sorted_groups
 from pairlab.session import ship_package
 
 SHINGLE = 4
@@ -146,80 +147,30 @@ def _compare(groups: Iterator[tuple[np.ndarray, np.ndarray | None]]) -> Iterator
             yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], names=["a", "b"])
 
 
-def _sorted_groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[np.ndarray]]:
-    """Groups of consecutive equal keys over all batches, as their remaining columns."""
-    held: list[np.ndarray] | None = None
-    for b in batches:
-        cols = [c.to_numpy(zero_copy_only=False) for c in b.columns]
-        if held is not None:
-            cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
-        if not len(cols[0]):
-            continue
-        change = np.zeros(len(cols[0]) - 1, dtype=bool)
-        for c in cols[:keys]:
-            change |= c[1:] != c[:-1]
-        cuts = [0, *(np.flatnonzero(change) + 1).tolist()]
-        for lo, hi in zip(cuts, cuts[1:]):
-            if hi - lo > 1:
-                yield [c[lo:hi] for c in cols[keys:]]
-        held = [c[cuts[-1] :] for c in cols]
-    if held is not None and len(held[0]) > 1:
-        yield [c for c in held[keys:]]
-
-
 def links(nodes: DataFrame) -> DataFrame:
     """a, b: links between distinct fingerprints, enough to connect all that are linked."""
     n = partitions(nodes.sparkSession)
     rows = durable(replicate(nodes), "anchors")
-    sizes = rows.groupBy("anchor").count()
-    hot = durable(sizes.where(F.col("count") > BLOCK).select("anchor", F.ceil(F.col("count") / BLOCK).cast("int").alias("blocks")), "hot")
+    usual, large = dealt(rows, "anchor", "fp", BLOCK, n)
 
     def small(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        return _compare((g[0].view(np.uint64), None) for g in _sorted_groups(batches, 1))
+        return _compare((g[0].view(np.uint64), None) for g in sorted_groups(batches, 1))
 
     def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def pairs():
-            for block, fp in _sorted_groups(batches, 3):
+            for block, fp in sorted_groups(batches, 3):
                 fp = fp.view(np.uint64)
                 first = block == block.min()
                 yield (fp, None) if first.all() else (fp[first], fp[~first])
 
         return _compare(pairs())
 
-    usual = rows.join(hot, "anchor", "left_anti").repartition(n, "anchor").sortWithinPartitions("anchor").mapInArrow(small, "a long, b long")
-    dealt = rows.join(hot, "anchor").withColumn("block", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("anchor", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "fp")
-    dealt = dealt.repartition(n, "anchor", "i", "j").sortWithinPartitions("anchor", "i", "j").mapInArrow(blocks, "a long, b long")
-    found = durable(usual.unionAll(dealt).distinct(), "links")
-    discard(rows, hot)
+    usual, large = usual.mapInArrow(small, "a long, b long"), large.mapInArrow(blocks, "a long, b long")
+    found = durable(usual.unionAll(large).distinct(), "links")
+    discard(rows)
     return found
 
 
-def components(links: DataFrame) -> DataFrame:
-    """node, root for the nodes of ``links`` (a, b) that aren't their component's smallest: root is that one."""
-    edges = durable(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    before, n = edges, -1
-    while True:
-        # large star: a node's larger neighbours move to the smallest of it and its neighbours
-        both = edges.select("u", "v").unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = durable(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "least")
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = durable(large.distinct(), "large")
-        discard(least)
-        # small star: a node and its smaller neighbours move to the smallest of them
-        least = durable(large.groupBy("u").agg(F.min("v").alias("m")), "least")
-        moved = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
-        before, edges = edges, durable(moved.unionAll(least.select("u", F.col("m").alias("v"))).distinct(), "small")
-        discard(large, least)
-        # the same edges as before: as many, and none that wasn't there
-        was, n = n, edges.count()
-        still = n == was and edges.join(before, ["u", "v"], "left_anti").isEmpty()
-        discard(before)
-        if still:
-            return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-
-
 def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fp, root (the group's smallest fingerprint), component_id for every row."""
     own = durable(fingerprints(docs, id_col, text_col), "fingerprints")
