@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairlab.operators import annotate as A
@@ -51,15 +51,18 @@ def build(captions: DataFrame, config: Config = Config(), images: DataFrame | No
     early = [r for r in rules if r.name in ("tokens", "sentences", "sentence_length", "blocklist")]
     late = [r for r in rules if r not in early]
     first = durable(A.structure(captions), "structure")
-    kept = durable(FL.apply(A.linguistics(FL.apply(first, early)), late), "filtered")
-    capped = D.cap_images(kept, config.images_per_caption, config.cap_mode)
-    steps = FL.funnel(first, early).unionByName(_last(kept, capped, len(early), first))
+    second = durable(A.linguistics(FL.apply(first, early)), "linguistics")
+    kept = FL.apply(second, late)
+    capped = durable(D.cap_images(kept, config.images_per_caption, config.cap_mode), "capped")
+    steps = FL.funnel(first, early).unionByName(FL.funnel(second, late).where("stage_no > 0").withColumn("stage_no", F.col("stage_no") + len(early)))
+    steps = steps.select("stage_no", "stage", "kept").unionAll(_stage(capped, len(rules) + 1, "image_cap"))
     rejected = None
     if images is not None:
         ready = durable(I.normalise(images, config.min_side, config.limit), "images")
         rejected = ready.where("reason IS NOT NULL").select("media_id", "reason")
         usable = ready.where("reason IS NULL").select(F.col("media_id").alias("_m"), F.concat("media_id", F.lit(".png")).alias("image_file"))
-        capped = capped.join(usable, F.col("media_id").cast("string") == F.col("_m")).drop("_m")
+        capped = durable(capped.join(usable, F.col("media_id").cast("string") == F.col("_m")).drop("_m"), "with_images")
+        steps = steps.unionAll(_stage(capped, len(rules) + 2, "images"))
     else:
         capped = capped.withColumn("image_file", F.concat(F.col("media_id").cast("string"), F.lit(".png")))
     capped = capped.withColumns({"emb_id": F.col("row_id"), "region_file": F.concat(F.col("media_id").cast("string"), F.lit(".npz"))})
@@ -70,15 +73,16 @@ def build(captions: DataFrame, config: Config = Config(), images: DataFrame | No
     if config.folder:
         write_release(both.select(*own, "split"), config.folder)
     train, test = (both.where(F.col("split") == s).select(*own) for s in ("train", "test"))
-    return PairCorpus(train, test, steps, rejected)
-
-
-def _last(kept: DataFrame, capped: DataFrame, before: int, first: DataFrame) -> DataFrame:
-    """The funnel's rows for the late rules and the cap, each a count of a written table."""
-    total = first.agg(F.count(F.lit(1)).alias("total"))
-    rows = None
-    for k, (name, df) in enumerate((("linguistic", kept), ("image_cap", capped)), 1):
-        n = df.agg(F.count(F.lit(1)).alias("kept")).crossJoin(total)  # one row by one row
-        row = n.select(F.lit(before + k).alias("stage_no"), F.lit(name).alias("stage"), "kept", F.lit(None).cast("long").alias("dropped"), F.round(100 * (1 - F.try_divide("kept", "total")), 4).alias("reduction_pct"))
-        rows = row if rows is None else rows.unionAll(row)
-    return rows
+    return PairCorpus(train, test, _funnel(steps), rejected)
+
+
+def _stage(df: DataFrame, number: int, name: str) -> DataFrame:
+    return df.agg(F.count(F.lit(1)).alias("kept")).select(F.lit(number).alias("stage_no"), F.lit(name).alias("stage"), "kept")
+
+
+def _funnel(steps: DataFrame) -> DataFrame:
+    """The stages' counts with what each dropped and the share gone so far."""
+    order = Window.orderBy("stage_no")  # a row for each stage
+    before, total = F.lag("kept").over(order), F.first("kept").over(order)
+    out = steps.withColumns({"dropped": F.coalesce(before - F.col("kept"), F.lit(0)), "total": total})
+    return out.select("stage_no", "stage", "kept", "dropped", F.round(100 * (1 - F.try_divide("kept", "total")), 4).alias("reduction_pct"))

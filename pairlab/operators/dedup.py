@@ -42,8 +42,14 @@ def multiplicity(df: DataFrame, by: str = "caption") -> DataFrame:
     return pairs.groupBy(by).agg(F.count(F.lit(1)).alias("multiplicity")).groupBy("multiplicity").agg(F.count(F.lit(1)).alias("groups"))
 
 
+def over_cap(df: DataFrame, k: int = 5) -> DataFrame:
+    """caption, images: the captions with more than ``k`` different images."""
+    return df.select("caption", "media_id").distinct().groupBy("caption").agg(F.count(F.lit(1)).alias("images")).where(F.col("images") > k)
+
+
 def verify_cap(df: DataFrame, k: int = 5) -> bool:
-    return df.select("caption", "media_id").distinct().groupBy("caption").count().where(F.col("count") > k).isEmpty()
+    """*(action)* Whether no caption has more."""
+    return over_cap(df, k).isEmpty()
 
 
 def _shingled(captions: DataFrame, shingle: int) -> DataFrame:

@@ -282,6 +282,17 @@ def multiplicity(spark, sf_dir):
     return a.unionByName(b)
 
 
+@query(
+    "cap_verified",
+    f"""{FILTERED}, v AS (SELECT caption FROM filtered GROUP BY caption HAVING count(DISTINCT media_id) > 5) SELECT 'filtered' AS stage, count(*) AS captions_over FROM v UNION ALL SELECT 'capped', 0""",
+)
+def cap_verified(spark, sf_dir):
+    """Captions with more than five images, before and after the cap."""
+    before = durable(filtered_lines(spark, sf_dir).select("row_id", "media_id", "caption"), "filtered")
+    count = lambda df, stage: D.over_cap(df).agg(F.count(F.lit(1)).alias("captions_over")).select(F.lit(stage).alias("stage"), "captions_over")
+    return count(before, "filtered").unionAll(count(D.cap_images(before), "capped"))
+
+
 @query("near_duplicates")
 def near_duplicates(spark, sf_dir):
     return D.near(lines(spark, sf_dir))

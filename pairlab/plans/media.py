@@ -4,9 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from pairlab.operators import alignment as AL
 from pairlab.operators import features as FE
 from pairlab.operators import images as I
 from pairlab.plans.registry import query
+from pairlab.session import durable, fresh_path
+from pairlab.sources import sinks as SI
 from pairlab.sources.captions import table
 
 
@@ -52,16 +55,77 @@ def image_validate(spark, sf_dir):
 
 @query("image_normalise")
 def image_normalise(spark, sf_dir):
-    df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2, limit=128)
+    df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2)
     return df.select("media_id", "width", "height", "dpi", "reason", F.sha1("png").alias("png_sha1"))
 
 
 @query("image_rejects", "SELECT CASE WHEN vec_id % 7 = 0 THEN 'format' WHEN vec_id % 11 = 0 THEN 'too_small' ELSE 'kept' END AS reason, count(*) AS images FROM embeddings GROUP BY 1")
 def image_rejects(spark, sf_dir):
-    df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2, limit=128)
+    df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2)
     return df.groupBy(F.coalesce("reason", F.lit("kept")).alias("reason")).agg(F.count(F.lit(1)).alias("images"))
 
 
+@query(
+    "image_formats",
+    """SELECT CASE vec_id % 4 WHEN 0 THEN 'png' WHEN 1 THEN 'bmp' WHEN 2 THEN 'pgm' ELSE 'gif' END AS format, CASE WHEN vec_id % 7 = 0 THEN 'format' WHEN vec_id % 11 = 0 THEN 'too_small' ELSE 'kept' END AS reason, count(*) AS images
+    FROM embeddings GROUP BY ALL""",
+)
+def image_formats(spark, sf_dir):
+    """Files of four formats, normalised to PNG or rejected, by format."""
+    df = I.normalise(I.rasters(table(spark, sf_dir, "embeddings"), mixed=True), min_side=2)
+    return df.groupBy("format", F.coalesce("reason", F.lit("kept")).alias("reason")).agg(F.count(F.lit(1)).alias("images"))
+
+
+_PIXELS = """WITH t AS (SELECT vec_id, list_min(e) AS lo, CASE WHEN list_max(e) > list_min(e) THEN list_max(e) - list_min(e) ELSE 1 END AS span, e FROM (SELECT vec_id, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS e FROM embeddings)),
+    s AS (SELECT vec_id, 8 * (1 + vec_id % 90) AS width, 8 * (1 + vec_id % 5) AS height, list_sum(list_transform(e, lambda x: CAST(round_even((x - lo) / span * 255, 0) AS BIGINT))) AS tile FROM t WHERE vec_id % 7 <> 0 AND vec_id % 11 <> 0)
+    SELECT CAST(vec_id AS VARCHAR) AS media_id, width, height, CAST(3 * tile * (width // 8) * (height // 8) AS BIGINT) AS pixel_sum FROM s WHERE width <= 640"""
+
+
+@query("image_pixel_sums", _PIXELS)
+def image_pixel_sums(spark, sf_dir):
+    """Pixels of the PNG files that come out for images which needn't shrink: grey ones have three equal channels."""
+    ready = I.normalise(I.rasters(table(spark, sf_dir, "embeddings"), mixed=True), min_side=2)
+    before = I.fit(8 * (1 + F.col("media_id").cast("long") % 90), 8 * (1 + F.col("media_id").cast("long") % 5))
+    unchanged = before[0] == 8 * (1 + F.col("media_id").cast("long") % 90)
+    return I.pixel_sums(ready.where(unchanged))
+
+
+@query("release_pngs", "SELECT count(*) AS images, count(*) AS files, count(*) AS same_bytes FROM embeddings WHERE vec_id % 7 <> 0 AND vec_id % 11 <> 0")
+def release_pngs(spark, sf_dir):
+    """Single PNG files written, found again under the names of the manifest, and compared byte by byte."""
+    ready = durable(I.normalise(I.rasters(table(spark, sf_dir, "embeddings")), min_side=2), "ready")
+    folder = fresh_path(spark, "pngs")
+    manifest = SI.write_pngs(ready, folder)
+    found = I.files(spark, folder, "*.png").select("media_id", F.sha1("bytes").alias("found"))
+    both = ready.where("png IS NOT NULL").select("media_id", F.sha1("png").alias("own")).join(manifest.select("media_id", "path"), "media_id").join(found, "media_id", "left")
+    return both.agg(F.count(F.lit(1)).alias("images"), F.count("found").alias("files"), F.count_if(F.col("own") == F.col("found")).alias("same_bytes"))
+
+
+#: Strengths that stand for the two encoders.
+ENCODERS = {"DE16": 0.35, "DE32": 0.3}
+
+
+@query(
+    "release_tensors",
+    " UNION ALL ".join(
+        f"SELECT '{e}' AS encoder, '{m}' AS modality, count(*) AS vectors, round(sum(list_sum(list_transform({c}, lambda x: CAST(CAST(x AS FLOAT) AS DOUBLE)))), 4) AS vec_sum FROM ({AL.pairs_sql(a)})"
+        for e, a in ENCODERS.items() for m, c in (("image", "img"), ("text", "txt"))
+    ),
+)
+def release_tensors(spark, sf_dir):
+    """Embedding tensors of two encoders and both modalities, written as matrices with row ids and read back."""
+    vectors, folder = table(spark, sf_dir, "embeddings"), fresh_path(spark, "tensors")
+    tensors = {(e, m): AL.pairs(vectors, a).select(F.col("id").alias("row_id"), F.col(c).alias("vec")) for e, a in ENCODERS.items() for m, c in (("image", "img"), ("text", "txt"))}
+    manifest = SI.write_embeddings(tensors, folder)
+    out = None
+    for e, m in tensors:
+        back = SI.read_tensor(manifest.where((F.col("encoder") == e) & (F.col("modality") == m)))
+        total = F.aggregate("vec", F.lit(0.0), lambda s, x: s + x.cast("double"))
+        part = back.agg(F.count_distinct("row_id").alias("vectors"), F.round(F.sum(total), 4).alias("vec_sum")).select(F.lit(e).alias("encoder"), F.lit(m).alias("modality"), "*")
+        out = part if out is None else out.unionAll(part)
+    return out
+
+
 @query(
     "regions",
     """WITH b AS (SELECT vec_id AS image_id, CAST(embedding AS DOUBLE[]) AS e, unnest(range(0, 36)) AS i FROM embeddings),
