@@ -278,13 +278,16 @@ def overlap(found: DataFrame, exact: DataFrame) -> DataFrame:
 def bow_topk(queries: DataFrame, docs: DataFrame, k: int = 1) -> DataFrame:
     """Lexical floor: TF-IDF inner products of (query_id, toks) with (doc_id, toks), over an inverted index.
 
-    Document frequencies come from all documents; only postings of the queries' terms are joined."""
+    Document frequencies come from all documents. A query's terms are few, so a document's postings are cut to
+    terms that some query has before they are counted."""
     terms = lambda df, i: df.select(i, F.explode(F.transform("toks", F.lower)).alias("t")).groupBy(i, "t").agg(F.count(F.lit(1)).alias("tf"))
-    q, d = terms(queries, "query_id").withColumnRenamed("tf", "qtf"), terms(docs, "doc_id")
+    q, d = terms(queries, "query_id").withColumnRenamed("tf", "qtf"), docs.select("doc_id", F.explode(F.transform("toks", F.lower)).alias("t"))
     n = docs.agg(F.count(F.lit(1)).alias("n"))  # one row
+    asked = durable(q, "asked")
     # postings of the queries' terms only, counted once and used twice
-    d = durable(d.join(q.select("t").distinct(), "t", "left_semi"), "postings")
+    d = d.join(asked.select("t").distinct(), "t", "left_semi").groupBy("doc_id", "t").agg(F.count(F.lit(1)).alias("tf"))
+    d = durable(d, "postings")
     idf = d.groupBy("t").agg(F.count(F.lit(1)).alias("df")).crossJoin(F.broadcast(n)).select("t", F.log((F.col("n") + 1) / (F.col("df") + 1)).alias("idf"))
-    s = q.join(idf, "t").join(d, "t").groupBy("query_id", "doc_id").agg(F.round(F.sum(F.col("qtf") * F.col("tf") * F.col("idf") * F.col("idf")), 4).alias("score"))
+    s = asked.join(idf, "t").join(d, "t").groupBy("query_id", "doc_id").agg(F.round(F.sum(F.col("qtf") * F.col("tf") * F.col("idf") * F.col("idf")), 4).alias("score"))
     w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "doc_id")
     return s.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")

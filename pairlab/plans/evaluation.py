@@ -255,6 +255,6 @@ _T = lambda unit: f"(WITH {A.structure_sql(captions_sql(unit))} SELECT row_id, m
     SELECT query_id, CAST(rank AS INTEGER) AS rank, doc_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, doc_id) AS rank FROM s) WHERE rank <= 1""",
 )
 def retrieval_bow(spark, sf_dir):
-    q = A.structure(captions(spark, sf_dir, "benchmark")).select(F.col("row_id").alias("query_id"), "toks")
-    d = A.structure(captions(spark, sf_dir, "doc")).select(F.col("media_id").alias("doc_id"), "toks")
+    q = captions(spark, sf_dir, "benchmark").select(F.col("row_id").alias("query_id"), A.tokens("caption").alias("toks"))
+    d = captions(spark, sf_dir, "doc").select(F.col("media_id").alias("doc_id"), A.tokens("caption").alias("toks"))
     return R.bow_topk(q, d)
