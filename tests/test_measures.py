@@ -108,6 +108,31 @@ def test_blocked_path_equals_all_pairs(spark, monkeypatch):
         assert true[i] == 1 + int((own[own.image_id != i].score > s0).sum())
 
 
+def test_null_vectors_take_no_part(spark):
+    q = spark.createDataFrame([(0, [1.0, 0.0], 1), (1, None, 1), (2, [None, 1.0], 1)], "query_id long, vec array<double>, true_id long")
+    g = spark.createDataFrame([(1, [1.0, 0.0]), (2, None), (3, [None, 2.0]), (4, [2.0, 0.0])], "image_id long, vec array<double>")
+    assert [(r.query_id, r["rank"], r.image_id) for r in RT.topk(q, g, 5).orderBy("rank").collect()] == [(0, 1, 4), (0, 2, 1)]
+    assert [tuple(r) for r in RT.true_rank(q, g).collect()] == [(0, 2)] and RT.score(q, g).count() == 2
+    assert RT.topk(q.where("query_id > 0"), g).count() == 0
+    with pytest.raises(Exception, match="one length|mismatch"):
+        RT.topk(q, g.unionAll(spark.createDataFrame([(5, [1.0])], g.schema))).collect()
+
+
+def test_best_of_a_kind_is_the_best_of_its_qrels(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    rows = [(i, [float(x) for x in r], i % 4) for i, r in enumerate(rng.normal(size=(50, 5)))]
+    q, g = spark.createDataFrame(rows, "query_id long, vec array<double>, kind int"), spark.createDataFrame(rows, "image_id long, vec array<double>, kind int")
+    rel = q.select("query_id", "kind").join(g.select("image_id", "kind"), "kind").where("query_id <> image_id").select("query_id", "image_id")
+    monkeypatch.setattr(RT, "QUERY_BLOCK", 13)
+    assert sorted(map(tuple, RT.true_rank(q, g, same="kind").collect())) == sorted(map(tuple, RT.true_rank(q, g, qrels=rel).collect()))
+
+
+def test_work_is_counted_where_it_is_done(spark):
+    v = spark.createDataFrame([(i, [float(i), 1.0]) for i in range(30)], "vec_id long, embedding array<double>").repartition(3)
+    done = RT.work(*E.sides(AL.pairs(v, 0.3)), 2).first()
+    assert (done.pairs_scored, done.multiply_adds, done.rows_ranked) == (900, 1800, 30) and 30 <= done.rows_emitted <= 900
+
+
 def test_strength_moves_recall(spark, small):
     at = {}
     for alpha in (0.0, 0.1, 0.2, 0.35, 1.0):

@@ -1,5 +1,6 @@
 """Readers, sinks, streams, and plans of the scale paths."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from pairlab import session
@@ -56,6 +57,20 @@ def test_the_sessions_own_shared_folder_wins(spark):
     assert path.startswith(own or "file://") and session.fresh_path(spark, "x") != path
 
 
+def test_no_local_folder_on_a_cluster(spark, monkeypatch):
+    if not spark.sparkContext.getConf().get("spark.checkpoint.dir"):
+        monkeypatch.setattr(spark.sparkContext, "master", "yarn")
+        with pytest.raises(RuntimeError):
+            session.shared_root(spark)
+
+
+def test_row_ids_do_not_collide(spark):
+    df = spark.createDataFrame([(1, 3), (2, 1 << 24)], "k long, n long")
+    assert df.where("k = 1").select(C.row_id("k", "n")).first().row_id == (1 << 24) + 3
+    with pytest.raises(Exception, match="more than"):
+        df.select(C.row_id("k", "n")).collect()
+
+
 def test_near_duplicates_verify(spark):
     base = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon phi chi psi omega"
     rows = [(1, base), (2, base + " end"), (3, base[::-1]), (4, "short one"), (5, base)]
