@@ -13,8 +13,8 @@ itself and the line without each word - and join on equal keys: two lines withou
 one line is another without a word under an addition. Per key only the earliest partner is taken, never all pairs; each
 such pair is then verified on the words.
 
-Lines, classes and cuts are DataFrame operations; only neighbourhoods and the verification run in Python, a bounded number of
-words at a time.
+Lines and neighbourhoods are made in Python, a bounded number of characters at a time; classes, joins and cuts are DataFrame
+operations.
 
 Defined cases: null texts stay null; texts without line breaks are one line; blank lines stay; rows with null doc_id keep their
 lines and take none from others; columns beside id and text are kept as they are.
@@ -28,7 +28,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairlab.llm.common import begin, discard, durable, partitions, trim
@@ -36,10 +36,11 @@ from pairlab.session import ship_package
 
 MIN_WORDS = 5
 WORDS_AT_ONCE = 1 << 15
+CHARS_AT_ONCE = 1 << 20
+FLAG_BITS = 22
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
-#: What str.split() takes for white space, as a Java character class.
-BLANKS = "".join(f"\\x{{{i:x}}}" for i in range(0x3001) if chr(i).isspace())
 PLACE = ["owner", "digest", "line_no"]
+HALVES = ["k0", "k1", "k2", "k3"]
 
 
 def words_of(line: str) -> list[str]:
@@ -64,45 +65,97 @@ def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return rows.select(F.col(id_col).cast("long").alias("owner"), F.xxhash64(text).alias("digest"), text.alias("text"))
 
 
+def _halves(words: list[str]) -> list[int]:
+    """Keys of the halves that a line shares with any within one edit: the longer of the two has n or n + 1 words."""
+    out, n = [], len(words)
+    for longer in (n, n + 1):
+        h = longer // 2  # at least half of longer - 1
+        for side, part in (("first", words[:h]), ("last", words[n - h :])):
+            out.append(xxhash.xxh3_64_intdigest(f"{longer} {side} {' '.join(part)}") - 2**63)
+    return out
+
+
+def _slices(b: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordBatch]:
+    """Slices of about ``most`` bytes of a text column, one row at least."""
+    ends = np.cumsum(pc.binary_length(b.column(column)).to_numpy(zero_copy_only=False) + 1)
+    lo = 0
+    while lo < b.num_rows:
+        hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + most, "right")))
+        yield b.slice(lo, hi - lo)
+        lo = hi
+
+
 def _lines(texts: DataFrame) -> DataFrame:
-    """Place and form of each line that isn't blank."""
-    parts = texts.select("owner", "digest", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
-    parts = parts.where(F.col("line").rlike(f"[^{BLANKS}]"))
-    return parts.select(*PLACE, F.trim(F.regexp_replace(F.lower("line"), f"[{BLANKS}]+", " ")).alias("form"))
+    """A row for each line that isn't blank: its place, h and g (128 bits of its form) and its half keys, null under MIN_WORDS words."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("line_dedup")
+        none = [0] * 4
+        for b in batches:
+            for part in _slices(b, 2, CHARS_AT_ONCE):
+                at, no, forms, halves, short = [], [], [], [], []
+                for r, text in enumerate(part.column(2).to_pylist()):
+                    for n, line in enumerate(text.split("\n")):
+                        words = words_of(line)
+                        if words:
+                            at.append(r)
+                            no.append(n)
+                            forms.append(xxhash.xxh3_128_digest(" ".join(words)))
+                            long = len(words) >= MIN_WORDS
+                            halves.append(_halves(words) if long else none)
+                            short.append(not long)
+                hg = np.frombuffer(b"".join(forms), dtype=">i8").astype(np.int64).reshape(-1, 2)
+                k, mask, rows = np.array(halves, dtype=np.int64).reshape(-1, 4), np.array(short, dtype=bool), np.array(at, dtype=np.int64)
+                own = [part.column(c).to_numpy()[rows] for c in (0, 1)]
+                yield pa.RecordBatch.from_arrays([*map(pa.array, own), pa.array(no, pa.int32()), pa.array(hg[:, 0]), pa.array(hg[:, 1]), *[pa.array(k[:, i], mask=mask) for i in range(4)]], names=[*PLACE, "h", "g", *HALVES])
+        trim()
 
-def _halves(words: Column) -> Column:
-    """Keys of the halves that a line shares with any within one edit: the longer of the two has n or n + 1 words."""
-    n, out = F.size(words), []
-    for longer in (n, n + 1):
-        h = F.floor(longer / 2).cast("int")  # at least half of longer - 1
-        out.append(F.xxhash64(F.lit(0), longer, F.slice(words, F.lit(1), h)))
-        out.append(F.xxhash64(F.lit(1), longer, F.slice(words, n - h + 1, h)))
-    return F.when(n >= MIN_WORDS, F.array_distinct(F.array(*out)))
+    return texts.mapInArrow(run, "owner long, digest long, line_no int, h long, g long, " + ", ".join(f"{k} long" for k in HALVES))
+
+
+def _with_words(texts: DataFrame, ranked: DataFrame) -> DataFrame:
+    """rank, form of the ranked classes: the words of their places, which a bitmap of 2**FLAG_BITS hash prefixes (of one size
+    whatever the corpus) picks out of the texts where they lie; what it lets through for nothing, the join drops."""
+    slot = F.shiftrightunsigned("h", 64 - FLAG_BITS)
+    bits = ranked.select(F.shiftright(slot, 6).cast("int").alias("w"), F.expr(f"shiftleft(1L, cast(shiftrightunsigned(h, {64 - FLAG_BITS}) & 63 as int))").alias("bit"))
+    table = np.zeros(1 << (FLAG_BITS - 6), dtype=np.int64)
+    for w, bit in bits.groupBy("w").agg(F.bit_or("bit")).collect():  # at most 2**(FLAG_BITS - 6) rows
+        table[w] = bit
+    packed = table.tobytes()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begin("line_dedup")
+        flags = np.unpackbits(np.frombuffer(packed, np.uint8), bitorder="little").tobytes()
+        shift = 128 - FLAG_BITS
+        for b in batches:
+            for part in _slices(b, 2, CHARS_AT_ONCE):
+                at, no, forms = [], [], []
+                for r, text in enumerate(part.column(2).to_pylist()):
+                    for n, line in enumerate(text.split("\n")):
+                        words = words_of(line)
+                        if len(words) >= MIN_WORDS and flags[xxhash.xxh3_128_intdigest(form := " ".join(words)) >> shift]:
+                            at.append(r)
+                            no.append(n)
+                            forms.append(form)
+                own = [part.column(c).to_numpy()[np.array(at, dtype=np.int64)] for c in (0, 1)]
+                yield pa.RecordBatch.from_arrays([*map(pa.array, own), pa.array(no, pa.int32()), pa.array(forms, pa.string())], names=[*PLACE, "form"])
+        trim()
+
+    flagged = texts.mapInArrow(run, "owner long, digest long, line_no int, form string")
+    return ranked.hint("merge").join(flagged, PLACE).select("rank", "form").dropDuplicates(["rank"])
 
 
 def _sieved(classes: DataFrame) -> DataFrame:
-    """rank and place of the classes that share a half with another one; ranks are in the order of places."""
-    halves = durable(classes.select(*PLACE, F.explode("halves").alias("k")), "halves")
+    """rank, place and h of the classes that share a half with another one; ranks are in the order of places."""
+    halves = durable(classes.select(*PLACE, "h", F.explode(F.array_distinct(F.array(*HALVES))).alias("k")), "halves")
     shared = durable(halves.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("k"), "shared")
-    found = durable(halves.hint("merge").join(shared, "k", "left_semi").select(*PLACE).distinct(), "found")
+    found = durable(halves.hint("merge").join(shared, "k", "left_semi").select(*PLACE, "h").distinct(), "found")
     ordered = found.repartitionByRange(partitions(found.sparkSession), *PLACE).sortWithinPartitions(*PLACE)
     ranked = durable(ordered.withColumn("rank", F.monotonically_increasing_id()), "ranked")
     discard(halves, shared, found)
     return ranked
 
 
-def _by_words(b: pa.RecordBatch, column: int) -> Iterator[pa.RecordBatch]:
-    """Slices of about WORDS_AT_ONCE words, one line at least."""
-    ends = np.cumsum(pc.binary_length(b.column(column)).to_numpy(zero_copy_only=False) // 6 + 1)
-    lo = 0
-    while lo < b.num_rows:
-        before = ends[lo - 1] if lo else 0
-        hi = max(lo + 1, int(np.searchsorted(ends, before + WORDS_AT_ONCE, "right")))
-        yield b.slice(lo, hi - lo)
-        lo = hi
-
-
 def _variant_keys(forms: list[str], known: dict[str, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Key, role (0 replaced at its place, 1 the whole line, 2 one word left out) and line of every member of the neighbourhoods."""
     keys, roles, row_of = [], [], []
@@ -131,7 +184,7 @@ def _neighbourhood(worded: DataFrame) -> DataFrame:
         begin("line_dedup")
         known: dict[str, int] = {}
         for b in batches:
-            for part in _by_words(b, 1):
+            for part in _slices(b, 1, 6 * WORDS_AT_ONCE):
                 keys, roles, at = _variant_keys(part.column(1).to_pylist(), known)
                 yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(roles), pa.array(part.column(0).to_numpy()[at])], names=["key", "role", "rank"])
         known.clear()
@@ -155,9 +208,8 @@ def _verified(pairs: DataFrame) -> DataFrame:
 
 def near_classes(texts: DataFrame, classes: DataFrame) -> DataFrame:
     """The earliest places of the classes with an earlier class within one word edit."""
-    ranked = _sieved(classes.where("halves IS NOT NULL"))
-    # the texts are cut once more rather than carried through the classes; places are spread evenly whatever repeats
-    worded = durable(_lines(texts).hint("merge").join(ranked, PLACE).dropDuplicates(["rank"]).select("rank", "form"), "worded")
+    ranked = _sieved(classes.where("k0 IS NOT NULL"))
+    worded = durable(_with_words(texts, ranked), "worded")
     keys = durable(_neighbourhood(worded), "neighbourhoods")
     least = keys.groupBy("key").agg(*[F.min(F.when(F.col("role") == r, F.col("rank"))).alias(f"m{r}") for r in (0, 1, 2)], F.count(F.lit(1)).alias("n"))
     least = durable(least.where("n > 1").drop("n"), "least")
@@ -175,9 +227,9 @@ def removals(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """owner, digest, gone: the line numbers that go, for each document that loses lines."""
     ship_package(docs.sparkSession)
     texts = _texts(docs, id_col, text_col)
-    lines = durable(_lines(texts).select(*PLACE, F.xxhash64("form").alias("h"), F.xxhash64(F.lit(1), "form").alias("g"), _halves(F.split("form", " ")).alias("halves")), "lines")
-    classes = lines.groupBy("h", "g").agg(F.min(F.struct(*PLACE)).alias("f"), F.count(F.lit(1)).alias("n"), F.first("halves").alias("halves"))
-    classes = durable(classes.select("h", "g", "f.*", "n", "halves"), "classes")
+    lines = durable(_lines(texts), "lines")
+    classes = lines.groupBy("h", "g").agg(F.min(F.struct(*PLACE)).alias("f"), F.count(F.lit(1)).alias("n"), *[F.first(k).alias(k) for k in HALVES])
+    classes = durable(classes.select("h", "g", "f.*", "n", *HALVES), "classes")
     near = near_classes(texts, classes)
     doomed = classes.join(near.withColumn("near", F.lit(True)), PLACE, "left").where("n > 1 OR near")
     kept = [F.when(F.col("near"), None).otherwise(F.col(c)).alias(f"kept_{c}") for c in PLACE]
