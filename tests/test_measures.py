@@ -163,3 +163,27 @@ def test_gaps_of_the_published_grid(spark):
 def test_approximate_search_finds_most(spark, small):
     got = {r.kind: r.recall_vs_exact for r in E.recall_ann(spark, small).collect()}
     assert got["lsh"] > 0.3 and got["ivf"] > 0.3
+
+
+def test_all_pairs_are_scored_in_order_by_blocks(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    q = [(i, [float(x) for x in r]) for i, r in enumerate(rng.normal(size=(70, 7)))]
+    g = [(i, [float(x) for x in r]) for i, r in enumerate(rng.normal(size=(23, 7)))]
+    monkeypatch.setattr(RT, "QUERY_BLOCK", 40)
+    df = RT.score(spark.createDataFrame(q, "query_id long, vec array<double>"), spark.createDataFrame(g, "image_id long, vec array<double>").repartition(3))
+    assert "CartesianProduct" not in (plan := df._jdf.queryExecution().toString()) and "NestedLoop" not in plan  # no expression tree is walked for a pair
+    got = {(r.query_id, r.image_id): r.score for r in df.collect()}
+    want = {}
+    for i, a in q:
+        for j, b in g:
+            s = a[0] * b[0]
+            for x, y in zip(a[1:], b[1:]):
+                s += x * y
+            want[i, j] = s
+    assert got == want  # to the last bit
+
+
+def test_scores_round_halves_of_the_scaled_value_away():
+    x = np.array([0.0000005, -0.0000005, 0.1234565, 2.5e-7, -2.0, 1.0000015])
+    got = RT._rounded(x, 6)
+    assert np.abs(got * 1e6 - np.rint(got * 1e6)).max() < 1e-6 and got[:2].tolist() == [1e-6, -1e-6] and got[4] == -2.0 and got[3] == 0.0
