@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from itertools import chain
+
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -41,26 +44,48 @@ def deduplicated(arrivals: DataFrame, late: str = "2 hours") -> DataFrame:
     return arrivals.withWatermark("ts", late).dropDuplicatesWithinWatermark(["row_id"])
 
 
-def capped(arrivals: DataFrame, k: int = 5) -> DataFrame:
-    """At most ``k`` different images for each caption over the whole stream. The state of a caption is its k image
-    ids at most, so it stays small for a caption of any frequency."""
+DIGEST, NO_CAPTION = 32, bytes(32)  # SHA-256 of a caption, and what stands for none
+
+
+def _unpacked(caps: bytes, counts: bytes, images: bytes) -> dict[bytes, list[int]]:
+    ids, held, at = np.frombuffer(images, "<i8").tolist(), {}, 0
+    for i, n in enumerate(np.frombuffer(counts, "<i4").tolist()):
+        held[caps[i * DIGEST : (i + 1) * DIGEST]] = ids[at : at + n]
+        at += n
+    return held
+
+
+def _packed(held: dict[bytes, list[int]]) -> tuple[bytes, bytes, bytes]:
+    counts = np.fromiter(map(len, held.values()), "<i4", len(held))
+    return b"".join(held), counts.tobytes(), np.fromiter(chain.from_iterable(held.values()), "<i8", int(counts.sum())).tobytes()
+
+
+def capped(arrivals: DataFrame, k: int = 5, buckets: int = 4096) -> DataFrame:
+    """At most ``k`` different images for each caption over the whole stream.
+
+    A call for each caption would cost far more than its few rows do, so the state is kept by ``buckets`` of captions: for each
+    caption its digest and its k image ids at most, so a caption of any frequency takes little. A trigger reads and
+    writes the buckets that its captions fall into; more buckets make those smaller and the calls more."""
 
     def keep(key: tuple, frames, state: GroupState):
-        seen = list(state.get[0]) if state.exists else []
-        known = set(seen)
-        out = []
+        held = _unpacked(*state.get) if state.exists else {}
+        rows, images = [], []
         for f in frames:
-            for r in f.sort_values(["ts", "row_id"]).itertuples(index=False):
-                if len(seen) < k and r.media_id not in known:
-                    known.add(r.media_id)
-                    seen.append(int(r.media_id))
-                    out.append((int(r.row_id), int(r.media_id)))
-        state.update((seen,))
-        yield pd.DataFrame(out, columns=["row_id", "media_id"])
+            f = f.sort_values(["ts", "row_id"])
+            for cap, row, image in zip(f["cap"].tolist(), f["row_id"].tolist(), f["media_id"].tolist()):
+                seen = held.setdefault(cap, [])
+                if len(seen) < k and image not in seen:
+                    seen.append(image)
+                    rows.append(row)
+                    images.append(image)
+        if rows:
+            state.update(_packed(held))
+        yield pd.DataFrame({"row_id": np.array(rows, np.int64), "media_id": np.array(images, np.int64)})
 
     ship_package(arrivals.sparkSession)
-    keyed = arrivals.withColumn("cap_hash", F.xxhash64("caption"))
-    return keyed.groupBy("cap_hash", "caption").applyInPandasWithState(keep, "row_id long, media_id long", "images array<long>", "append", GroupStateTimeout.NoTimeout)
+    cap = F.coalesce(F.unhex(F.sha2("caption", 256)), F.lit(NO_CAPTION)).alias("cap")
+    keyed = arrivals.select(F.pmod(F.xxhash64("caption"), F.lit(buckets)).alias("bucket"), "ts", "row_id", "media_id", cap)
+    return keyed.groupBy("bucket").applyInPandasWithState(keep, "row_id long, media_id long", "caps binary, counts binary, images binary", "append", GroupStateTimeout.NoTimeout)
 
 
 def joined(arrivals: DataFrame, words: DataFrame) -> DataFrame:

@@ -42,6 +42,22 @@ def test_cap_over_a_stream_equals_batch(spark, tiny):
     assert len(rows) == D.cap_images(arrived).count()
 
 
+def test_cap_keeps_state_by_bucket_over_triggers(spark, tmp_path):
+    import datetime as dt
+
+    t0 = dt.datetime(2024, 1, 1)
+    made = [(e, t0 + dt.timedelta(seconds=e), 1000 * (e % 7) + e % 11, e % 11, None if e % 7 == 6 else f"caption {e % 7}") for e in range(200)]
+    for part in (made[:20], made[20:25], made[25:]):
+        spark.createDataFrame(part, ST.ARRIVAL).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    got = [(r.row_id // 1000, r.media_id) for r in ST.drain(ST.capped(ST.read(spark, f"{tmp_path}/in"), k=3, buckets=2)).collect()]
+    want = {}
+    for _, _, row, image, _ in made:  # in order of arrival, over all triggers
+        own = want.setdefault(row // 1000, [])
+        if len(own) < 3 and image not in own:
+            own.append(image)
+    assert sorted(got) == sorted((c, i) for c, own in want.items() for i in own) and len(want) == 7
+
+
 def test_scan_is_pruned_and_rules_stay_in_the_jvm(spark, tiny):
     from pairlab.plans import relational
 
