@@ -32,8 +32,9 @@ LENGTH = 4096
 END = 2
 DIMENSIONS = 3
 BITS = 10
-CACHE = 200_000
+CACHE = 300_000  # of the newer pieces; as many older ones are kept behind them
 DOCS_AT_ONCE = 1500
+TOGETHER = 2000  # new words encoded as one text
 #: Where a space can go in without a change of ids: the pre-tokenizer parts a letter or digit from a mark anyway.
 PARTING = re.compile(r"(?<=[^\W_])(?=[^\w\s]|_)")
 #: Class of each Latin-1 character: a letter or digit, white space, or a mark.
@@ -54,7 +55,14 @@ class WordTokens:
         self.code = "H" if self.bare.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "I"
         self.dtype = "<u2" if self.code == "H" else "<u4"
         self.known: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
         self.end = array(self.code, [END]).tobytes()
+        self.suffix = getattr(self.bare.model, "end_of_word_suffix", None)
+        vocab = self.bare.get_vocab(with_added_tokens=True) if self.suffix else {}
+        self.last, self.width = np.zeros(max(vocab.values(), default=0) + 1, bool), np.zeros(max(vocab.values(), default=0) + 1, np.int64)
+        for t, i in vocab.items():
+            self.last[i] = t.endswith(self.suffix)
+            self.width[i] = len(t.removesuffix(self.suffix))
 
     def _load(self):
         from tokenizers import Tokenizer
@@ -73,15 +81,37 @@ class WordTokens:
     def _learn(self, pieces: set[str]) -> None:
         """Ids of pieces that normalisation wouldn't change."""
         new = list(pieces.difference(self.known))
-        if len(self.known) + len(new) > CACHE:
-            self.known.clear()
+        if len(self.known) + len(new) > CACHE:  # what is met again moves on, the rest goes at the next turn
+            self.old, self.known = self.known, {}
             new = list(pieces)
+        if self.old:
+            self.known.update((p, self.old[p]) for p in new if p in self.old)
+            new = [p for p in new if p not in self.known]
         code, known = self.code, self.known
+        words = [p for p in new if p.isalpha()] if self.suffix else []
+        for lo in range(0, len(words), TOGETHER):
+            part = words[lo : lo + TOGETHER]
+            if (ids := self._together(part)) is not None:
+                known.update(zip(part, ids))
+        if words:
+            new = [p for p in new if p not in known]
         for lo in range(0, len(new), 20_000):
             part = new[lo : lo + 20_000]
             for p, e in zip(part, self.bare.encode_batch_fast(part, add_special_tokens=False)):
                 known[p] = array(code, e.ids).tobytes()
 
+    def _together(self, words: list[str]) -> list[bytes] | None:
+        """Ids of words encoded as one text, parted where a token ends a word; none unless each part has its word's bytes."""
+        ids = np.array(self.bare.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, dtype=self.dtype)
+        ends = np.flatnonzero(self.last[ids]) + 1
+        if len(ends) != len(words):
+            return None
+        starts = np.concatenate([[0], ends[:-1]])
+        if (np.add.reduceat(self.width[ids], starts) != np.fromiter((len(w.encode()) for w in words), np.int64, len(words))).any():
+            return None
+        raw, size = ids.tobytes(), ids.itemsize
+        return [raw[a:b] for a, b in zip((starts * size).tolist(), (ends * size).tolist())]
+
     @staticmethod
     def _plain(t: str) -> str | None:
         """The text lower-cased and parted from marks, so that fewer pieces differ; none where that could change an id."""

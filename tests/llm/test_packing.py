@@ -65,3 +65,28 @@ def test_tail_is_powers_of_two():
         cuts = packing.tail_cuts(total, 4096)
         ends = [c[0] for c in cuts[1:]] + [total] if cuts else []
         assert all((b - a[0]) & (b - a[0] - 1) == 0 for a, b in zip(cuts, ends))
+
+
+def test_new_words_are_encoded_together_as_they_are_alone(monkeypatch):
+    import random
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    one = packing.WordTokens(path)
+    rng = random.Random(4)
+    letters = "etaoinshrdluéäßñçªµœжあ가ᾳ"
+    words = list({"".join(rng.choice(letters) for _ in range(rng.randint(1, 14))) for _ in range(3000)})
+    want = [np.array(e.ids, one.dtype).tobytes() for e in one.bare.encode_batch(words, add_special_tokens=False)]
+    assert one._together(words) == want
+    assert one._together(["a", "b2c", "d"]) is None  # a piece of several words
+    one._learn({*words, "b2c", "it's", "..."})
+    assert [one.known[w] for w in words] == want and len(one.known) == len(set(words)) + 3
+
+
+def test_pieces_met_again_outlive_a_full_cache(monkeypatch):
+    monkeypatch.setattr(packing, "CACHE", 4)
+    one, asked = packing.WordTokens(PATH), []
+    inner = one._together
+    monkeypatch.setattr(one, "_together", lambda words: asked.extend(words) or inner(words))
+    for text in ("alpha beta gamma", "alpha delta epsilon", "alpha zeta eta", "beta alpha"):
+        assert one([text])[0] == np.array([*Tokenizer.from_file(PATH).encode(text, add_special_tokens=False).ids, packing.END], one.dtype).tobytes()
+    assert asked.count("alpha") == 1 and asked.count("beta") == 2 and len(one.known) <= 4
