@@ -187,3 +187,36 @@ def test_scores_round_halves_of_the_scaled_value_away():
     x = np.array([0.0000005, -0.0000005, 0.1234565, 2.5e-7, -2.0, 1.0000015])
     got = RT._rounded(x, 6)
     assert np.abs(got * 1e6 - np.rint(got * 1e6)).max() < 1e-6 and got[:2].tolist() == [1e-6, -1e-6] and got[4] == -2.0 and got[3] == 0.0
+
+
+def test_rounded_scores_of_all_pairs_take_little_room(spark, tmp_path):
+    rng = np.random.default_rng(3)
+    vecs = [x / np.linalg.norm(x, axis=1)[:, None] / 3 for x in rng.normal(size=(2, 2048, 64))]
+    q, g = (spark.createDataFrame([(3 * i, [float(v) for v in r]) for i, r in enumerate(x)], f"{name}_id long, vec array<double>") for x, name in zip(vecs, ("query", "image")))
+    RT.score(q, g.coalesce(1), 6).write.parquet(path := f"{tmp_path}/scores")
+    assert sum(f.stat().st_size for f in tmp_path.rglob("*.parquet")) < 5 * 2048**2  # 8.3 bytes a row in the order of the ids
+    got = spark.read.parquet(path).toPandas()
+    found = np.full((2048, 2048), np.nan)
+    found[got.query_id.to_numpy() // 3, got.image_id.to_numpy() // 3] = got.score
+    assert len(got) == 2048**2 and (found.view(np.int64) == RT._rounded(RT._in_order(vecs[0], np.ascontiguousarray(vecs[1].T)), 6).view(np.int64)).all()
+
+
+@pytest.mark.parametrize("odd", [0.0, 5e-7, 0.5, 1e160, float("inf"), float("nan")])
+def test_rounded_scores_are_those_of_the_sums_in_order(spark, monkeypatch, odd):
+    monkeypatch.setattr(RT, "SORTED_ROWS", 40)
+    monkeypatch.setattr(RT, "REPEATS", 2)
+    rng = np.random.default_rng(4)
+    q, g = rng.normal(size=(70, 5)) / 40, np.repeat(rng.normal(size=(13, 5)) / 40, 7, axis=0)
+    q[3], q[5], q[6], g[8], g[9] = 0, [odd, 0, 0, 0, 0], [1e-3, -1e-3, 1e-3, -1e-3, 0], [1, 0, 0, 0, 0], [5e-4, 5e-4, -5e-4, -5e-4, 0]
+    sides = (spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], f"{name}_id long, vec array<double>") for x, name in ((q, "query"), (g, "image")))
+    got = {(r.query_id, r.image_id): r.score for r in RT.score(*sides, 3).collect()}
+    want = RT._rounded(RT._in_order(q, np.ascontiguousarray(g.T)), 3)
+    assert len(got) == want.size and {k: repr(v) for k, v in got.items()} == {(i, j): repr(float(want[i, j])) for i, j in np.ndindex(want.shape)}
+
+
+def test_products_near_a_half_are_summed_in_order():
+    rng = np.random.default_rng(6)
+    q, m = rng.integers(-3, 4, (64, 9)) / 2.0, rng.integers(-3, 4, (9, 500)) / 1000.0
+    m[:, 7:] = rng.normal(size=(9, 493))
+    want = RT._whole(RT._in_order(q, m), 3)
+    assert (RT._whole_products(q, m, 3).view(np.int64) == want.view(np.int64)).all() and (np.abs(RT._in_order(q, m) * 1e3 % 1 - 0.5) < 1e-9).any()
